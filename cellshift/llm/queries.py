@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import langid, quality, sharding, simhash, toxicity
+from . import decontamination, langid, packing, pii, quality, sharding, simhash, toxicity
 from .common import table
 
 
@@ -14,6 +14,10 @@ def _fold(n: int):
     return F.coalesce(F.crc32(F.col("doc_id").cast("string")) % n, F.lit(0))
 
 
+def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text", "lang")
     model = langid.fit(docs, _fold(4) != 2)
@@ -30,6 +34,10 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_rules(table(spark, sf_dir, "documents", "doc_id", "text", "lang"))
 
 
+def op7_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontamination.tile(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark", "item_id", "text"))
+
+
 def op8_external_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     out = sharding.external_shuffle(docs)
@@ -40,8 +48,18 @@ def op9_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text")).select("doc_id", "fingerprint", "component_id")
 
 
+def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    found = pii.detect(docs, pii.fit(docs))
+    counts = [F.size(F.filter("base", pii.of_kind(i))).cast("long").alias(f"n_{k}") for i, k in enumerate(pii.BASE)]
+    return found.select("doc_id", *counts, F.sha2(pii.listed(F.col("base")), 256).alias("base_sha256"), pii.listed(F.col("spans")).alias("spans"))
+
+
+QUERIES = [op1_packing, op2_language_id, op3_toxicity, op6_quality_rules, op7_string_tiling, op8_external_shuffle, op9_simhash, op10_personal_data]
+
+
 def queries() -> dict:
-    return {"op2_language_id": op2_language_id, "op3_toxicity": op3_toxicity, "op6_quality_rules": op6_quality_rules, "op8_external_shuffle": op8_external_shuffle, "op9_simhash": op9_simhash}
+    return {f.__name__: f for f in QUERIES}
 
 
 def oracle_sql() -> dict[str, str]:

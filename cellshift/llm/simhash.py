@@ -210,3 +210,26 @@ def label(fps: DataFrame) -> DataFrame:
     named = rooted.join(ids, "root").select("fp", "component_id")
     hexed = F.lower(F.lpad(F.hex("fp"), 16, "0"))
     return fps.join(named, "fp").select("doc_id", hexed.alias("fingerprint"), "component_id", "fp")
+
+
+def keep_first(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs`` left when each component keeps its smallest id (null ids last; of rows with equal id and text, one).
+
+    A row is known by (id, hash of the text); a component's row is an aggregate, so a large group never meets in a task. The texts are
+    filtered by a semi-join with the kept rows.
+    """
+    marked = docs.withColumn("_h", F.xxhash64(F.coalesce("text", F.lit(""))))
+    short_batches(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            fp = np.array([fingerprint(x) for x in b.column(2).cast(pa.large_binary()).to_pylist()], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(fp, pa.int64())], ["doc_id", "_h", "fp"])
+
+    fps = cut(marked.select(F.col("doc_id").cast("long"), "_h", "text").mapInArrow(run, "doc_id long, _h long, fp long"))
+    least = cut(fps.groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "_h")).alias("first")))
+    comp = components(block_links(least.select("fp")))
+    rooted = least.join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    first = rooted.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.doc_id").alias("_id"), F.col("first._h").alias("_fh")).distinct()
+    kept = marked.join(first, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_fh")), "left_semi")
+    return kept.drop("_h")
