@@ -1,0 +1 @@
+"""Column builders: lattice geometry, measure summaries and bounds, constraints."""

@@ -1,0 +1 @@
+"""Planning: strategy choice, statistics and plan checks."""

@@ -1,0 +1 @@
+"""Inputs: tables, derived views, generator, formats."""

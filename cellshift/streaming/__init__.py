@@ -1,0 +1 @@
+"""Structured Streaming: window cells and gradients between windows."""
