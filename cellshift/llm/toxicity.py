@@ -1,7 +1,7 @@
 """Toxicity by fuzzy lexicon matching in context.
 
 A lexicon trie holds toxic terms and, marked ``stem``, word beginnings; both are learned from the labelled sample (terms whose documents are
-almost always toxic) on top of a small fixed list. Levenshtein automata of all terms, intersected with the trie, run as one lazily built
+almost always toxic, in a fair share of them) on top of a small fixed list. Levenshtein automata of all terms, intersected with the trie, run as one lazily built
 deterministic automaton over the letters of a word: a state is the set of (trie node, edits used) pairs. Words within one edit of a long term
 are misspellings of it; stems match exactly and accept any ending. Each distinct word is run once per worker and remembered.
 
@@ -36,8 +36,10 @@ WINDOW = 8
 FUZZY_LENGTH = 6  #: terms of so many letters may be misspelled by one edit
 SAMPLE_PER_CLASS = 2500  #: labelled documents drawn for each label
 SAMPLE_DOC_CHARS = 20_000
-MIN_SUPPORT, MIN_PRECISION = 3, 0.9
-STEM_SUPPORT, STEM_PRECISION = 6, 0.9
+#: A learned term or stem needs so many toxic documents, and this share of all toxic ones in the sample: rare words are toxic by chance.
+MIN_SUPPORT, STEM_SUPPORT, SUPPORT_SHARE = 3, 6, 0.02
+MIN_PRECISION = 0.98
+STEM_WORDS = 3  #: distinct words a stem must begin
 STEM_LENGTHS = range(3, 10)
 MAX_TERMS = 4000
 MEMORY_WORDS = 400_000
@@ -175,7 +177,7 @@ class ToxicityModel:
         """Tokens, and (position, kind) of each token with a term."""
         tokens = (text or "").split()
         seen = self.seen
-        for t in set(tokens) - seen.keys():
+        for t in {t for t in tokens if t not in seen}:
             if len(seen) >= MEMORY_WORDS:
                 seen.clear()
             seen[t] = self._kind(t)
@@ -208,15 +210,19 @@ class ToxicityModel:
         return 1 / (1 + math.exp(-max(-50.0, min(50.0, z))))
 
 
-def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1, steps: int = 40) -> np.ndarray:
-    """Newton steps of a ridge logistic regression; the last weight is the intercept."""
+#: Weights before any evidence (features, then the intercept); the ridge pulls towards them, so kinds of hits that the sample lacks still count.
+PRIOR = np.array([2.5, 2.5, 1.5, 0.5, -0.5, 0.5, 2.0, 0.0, -3.0])
+
+
+def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.3, steps: int = 40) -> np.ndarray:
+    """Newton steps of a logistic regression with a ridge around PRIOR; the last weight is the intercept."""
     x = np.hstack([x, np.ones((len(x), 1))])
-    w = np.zeros(x.shape[1])
+    w = PRIOR.copy()
     penalty = np.full(x.shape[1], ridge)
     penalty[-1] = 1e-6
     for _ in range(steps):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        step = np.linalg.solve((x.T * (p * (1 - p))) @ x + np.diag(penalty + 1e-9), x.T @ (p - y) + penalty * w)
+        step = np.linalg.solve((x.T * (p * (1 - p))) @ x + np.diag(penalty + 1e-9), x.T @ (p - y) + penalty * (w - PRIOR))
         w -= step
         if np.abs(step).max() < 1e-6:
             break
@@ -241,13 +247,23 @@ def learn_lexicon(sample: list[tuple[str, int]]) -> tuple[list[str], list[str]]:
         words = {w for w in _WORD.findall(text.lower())}
         hit[y].update(words)
         starts[y].update({w[:n] for w in words for n in STEM_LENGTHS if len(w) > n})
+    toxic = sum(y for _, y in sample)
     scale = max(1, sum(1 - y for _, y in sample)) / max(1, sum(y for _, y in sample))
-    sure = lambda c, w, support, precision: c[1][w] >= support and c[1][w] * scale >= precision * (c[1][w] * scale + c[0][w] * 1.0)
-    terms = [w for w in hit[1] if len(w) >= 3 and sure(hit, w, MIN_SUPPORT, MIN_PRECISION) and hit[1][w] > 4 * hit[0][w]]
+    sure = lambda c, w, support: c[1][w] >= max(support, SUPPORT_SHARE * toxic) and c[1][w] * scale >= MIN_PRECISION * (c[1][w] * scale + c[0][w])
+    terms = [w for w in hit[1] if len(w) >= 3 and sure(hit, w, MIN_SUPPORT)]
+    begun = Counter(w[:n] for w in hit[1] for n in STEM_LENGTHS if len(w) > n)
     stems: list[str] = []
-    for s in sorted((s for s in starts[1] if sure(starts, s, STEM_SUPPORT, STEM_PRECISION) and starts[1][s] > 6 * starts[0][s]), key=lambda s: (len(s), s)):
+    for s in sorted((s for s in starts[1] if begun[s] >= STEM_WORDS and sure(starts, s, STEM_SUPPORT)), key=lambda s: (len(s), s)):
+        if any(s.startswith(t) for t in stems):
+            continue
+        while True:  # the longest stem of the same documents
+            longer = [s + c for c in {w[len(s)] for w in hit[1] if len(w) > len(s) + 1 and w.startswith(s)} if starts[1][s + c] == starts[1][s] and begun[s + c] >= STEM_WORDS]
+            if not longer:
+                break
+            s = longer[0]
         if not any(s.startswith(t) for t in stems):
             stems.append(s)
+    terms = [w for w in terms if not any(w.startswith(t) for t in stems)]
     top = sorted(terms, key=lambda w: (-hit[1][w], w))[:MAX_TERMS]
     return sorted({*top, *SEED_TERMS}), stems[:MAX_TERMS]
 
@@ -256,7 +272,7 @@ def fit(docs: DataFrame, labels: DataFrame, keep: Column, per_class: int = SAMPL
     """Lexicon on one half of the sample, weights on the other half, then the lexicon on all of it: weights are not fitted on memorised words."""
     sample = labelled_sample(docs, labels, keep, per_class)
     if len({y for _, y in sample}) < 2:
-        return ToxicityModel(FuzzyLexicon(SEED_TERMS, []), np.array([3.0, 2.0, 1.0, 0.5, -1.0, 0.5, 1.0, 0.0, -3.0]))
+        return ToxicityModel(FuzzyLexicon(SEED_TERMS, []), PRIOR)
     x, y = [], []
     for fold in (0, 1):
         model = ToxicityModel(FuzzyLexicon(*learn_lexicon([s for i, s in enumerate(sample) if i % 2 == fold])), np.zeros(len(FEATURES) + 1))
