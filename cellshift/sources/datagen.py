@@ -44,32 +44,35 @@ def generate_cells(spark: SparkSession, n: int, m: int = 10, card: int = 10, m_m
     return rows.select(*dims, (F.round(value * 100).cast("long") if integer else value).alias("measure"))
 
 
-class CellGenerator(DataSource):
-    """The generator as a Python data source: ``spark.read.format("cell_generator").option("n", 1000).load()`` with plain uniform rows."""
+def cell_generator() -> type[DataSource]:
+    """A Python data source of uniform rows: register it, then ``spark.read.format("cell_generator").option("n", 1000).load()``. Its classes are
+    defined here in whole, so that workers need no import of this package."""
 
-    @classmethod
-    def name(cls) -> str:
-        return "cell_generator"
+    class CellReader(DataSourceReader):
+        def __init__(self, options):
+            self.n, self.m, self.card = int(options.get("n", 1000)), int(options.get("m", 4)), int(options.get("card", 10))
+            self.seed, self.parts = int(options.get("seed", 1)), int(options.get("partitions", 4))
 
-    def schema(self) -> str:
-        m = int(self.options.get("m", 4))
-        return ", ".join([*[f"d{i} int" for i in range(1, m + 1)], "measure long"])
+        def partitions(self):
+            return [InputPartition(i) for i in range(self.parts)]
 
-    def reader(self, schema) -> DataSourceReader:
-        return _CellReader(self.options)
+        def read(self, partition):
+            import random
 
+            rng = random.Random(f"{self.seed}-{partition.value}")
+            for _ in range(partition.value, self.n, self.parts):
+                yield tuple(rng.randint(1, self.card) for _ in range(self.m)) + (rng.randint(10_000, 100_000),)
 
-class _CellReader(DataSourceReader):
-    def __init__(self, options):
-        self.n, self.m, self.card = int(options.get("n", 1000)), int(options.get("m", 4)), int(options.get("card", 10))
-        self.seed, self.parts = int(options.get("seed", 1)), int(options.get("partitions", 4))
+    class CellGenerator(DataSource):
+        @classmethod
+        def name(cls) -> str:
+            return "cell_generator"
 
-    def partitions(self):
-        return [InputPartition(i) for i in range(self.parts)]
+        def schema(self) -> str:
+            m = int(self.options.get("m", 4))
+            return ", ".join([*[f"d{i} int" for i in range(1, m + 1)], "measure long"])
 
-    def read(self, partition):
-        import random
+        def reader(self, schema) -> DataSourceReader:
+            return CellReader(self.options)
 
-        rng = random.Random(f"{self.seed}-{partition.value}")
-        for _ in range(partition.value, self.n, self.parts):
-            yield tuple(rng.randint(1, self.card) for _ in range(self.m)) + (rng.randint(10_000, 100_000),)
+    return CellGenerator

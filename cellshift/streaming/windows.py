@@ -60,28 +60,41 @@ def merge_batches(stream: DataFrame, path: str, keys: list[str], checkpoint: str
     return parts.withColumn("_r", F.row_number().over(last)).filter("_r = 1").drop("_r", "batch")
 
 
-def stateful_gradients(stream: DataFrame, grad_low: float, keys: tuple[str, ...] = ("event_type",)) -> DataFrame:
-    """Keyed state: the last closed window of each key stays in state, and an arriving window is paired with it.
+def stateful_gradients(events: DataFrame, low: float, width: str = "1D", key: str = "event_type") -> DataFrame:
+    """Keyed state over raw events: the open window of each key (units and sum in cents) and the mean of the last closed one.
 
-    Rows come from ``window_cells`` in append mode, where a window arrives once, after the watermark passed it.
+    An event of a later window closes the open one, which is then paired with the closed window before it; pairs whose ratio reaches ``low`` come
+    out. Events of windows already closed are late and dropped. A batch is folded frame by frame, so memory holds windows, not events.
     """
-    from pyspark.sql.streaming import GroupState, GroupStateTimeout
-
-    key = keys[0]
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     def step(k, frames, state: GroupState):
         import pandas as pd
 
-        last = state.get if state.exists else None
+        start, cnt, total, last = state.get if state.exists else (None, 0, 0, None)
+        fresh: dict[int, list[int]] = {}
+        for f in frames:
+            cents = (f["value"] * 100).round().astype("int64")
+            by = cents.groupby(f["ts"].dt.floor(width)).agg(["size", "sum"])
+            for at, n, t in by.itertuples():
+                add = fresh.setdefault(int(at.value // 1000), [0, 0])
+                add[0], add[1] = add[0] + int(n), add[1] + int(t)
         out = []
-        rows = sorted((r for f in frames for r in f[["start", "cnt", "sum"]].itertuples(index=False)), key=lambda r: r[0])
-        for start, cnt, total in rows:
-            m = float(total) / float(cnt)
-            if last is not None and last[1] > 0 and m >= grad_low * last[1]:
-                out.append((k[0], start, m, float(last[1]), m / last[1]))
-            last = (int(start.value // 1000), m)
-        if last is not None:
-            state.update(tuple(last))
+        for at in sorted(fresh):
+            n, t = fresh[at]
+            if start is not None and at < start:
+                continue
+            if at == start:
+                cnt, total = cnt + n, total + t
+                continue
+            if start is not None:
+                m = float(total) / cnt
+                if last is not None and m >= low * last:
+                    out.append((k[0], pd.Timestamp(start, unit="us"), m, float(last), m / last))
+                last = m
+            start, cnt, total = at, n, t
+        if start is not None:
+            state.update((start, cnt, total, last))
         yield pd.DataFrame(out, columns=[key, "start", "m", "p_m", "gradient"])
 
-    return stream.groupBy(key).applyInPandasWithState(step, f"{key} string, start timestamp, m double, p_m double, gradient double", "last_start long, last_m double", "append", GroupStateTimeout.NoTimeout)
+    return events.select(key, "ts", "value").groupBy(key).applyInPandasWithState(step, f"{key} string, start timestamp, m double, p_m double, gradient double", "start long, cnt long, total long, last double", "append", GroupStateTimeout.NoTimeout)
