@@ -16,6 +16,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import STAR
+from ..plans.lineage import cut
 
 WORD_BITS = 62
 LITERAL_LABELS = 20_000  #: values of all dimensions that may stand in a plan as literals; larger dictionaries are joined
@@ -141,7 +142,7 @@ def encode_dims(df: DataFrame, dims: tuple[str, ...]) -> tuple[DataFrame, Encodi
     reach the driver.
     """
     values = df.select(F.explode(F.array(*[F.struct(F.lit(i).alias("pos"), F.col(f"`{d}`").cast("string").alias("value")) for i, d in enumerate(dims)])).alias("v")).select("v.*").distinct()
-    dictionary = values.withColumn("code", F.row_number().over(Window.partitionBy("pos").orderBy(F.col("value").asc_nulls_first()))).persist()
+    dictionary = cut(values.withColumn("code", F.row_number().over(Window.partitionBy("pos").orderBy(F.col("value").asc_nulls_first()))))
     found = {r["pos"]: r["n"] for r in dictionary.groupBy("pos").agg(F.count("*").alias("n")).collect()}
     cards = tuple(found.get(i, 0) for i in range(len(dims)))
     labels = None

@@ -9,6 +9,7 @@ from ..functions import lattice as L
 from ..functions import quantinfo as Q
 from ..functions.constraints import Gradient, Probe, Significance
 from ..model import CubeSpec
+from ..plans.lineage import cut
 from .iceberg import BaseCells, base_cells, mask_table, roll_up, significant_cells, with_shape
 from .miner import Comparison, MineResult, PruneFlags, gradient_columns, pair_relation, search, with_shares
 from .probes import probe_cells
@@ -18,7 +19,7 @@ LOOP_PROBES = 10_000  #: the loop runs jobs for each probe, so it takes no more
 
 def _start(df, spec: CubeSpec, sig: Significance, probe: Probe, relations, arity, within, edge_kind):
     base = df if isinstance(df, BaseCells) else base_cells(df, spec, edge_kind)
-    return base, probe_cells(base, sig, probe).persist(), Comparison(L.normal_relations(relations), arity, within=tuple(within) if within else None)
+    return base, cut(probe_cells(base, sig, probe)), Comparison(L.normal_relations(relations), arity, within=tuple(within) if within else None)
 
 
 def mine_per_probe(df, spec: CubeSpec, sig: Significance, probe: Probe, grad: Gradient, mode: str = "loop", relations=None, mutation_arity: int | None = None, within_dims=None, prune: PruneFlags | None = None, edge_kind: str = "width") -> MineResult:
@@ -72,7 +73,7 @@ def mine_materialized(df, spec: CubeSpec, sig: Significance, probe: Probe, grad:
     base, probes, how = _start(df, spec, sig, probe, relations, mutation_arity, within_dims, edge_kind)
     how.custom = comparable
     allowed = base.enc.full if how.within is None else sum(base.enc.bit(base.enc.dims.index(d)) for d in how.within)
-    cells = significant_cells(base, sig, "cube", allowed).persist()
+    cells = cut(significant_cells(base, sig, "cube", allowed))
     n = cells.count()
     coded = _joined_pairs(base, cells, probes, grad, how, probes.count())
     return MineResult(coded, [{"level": 0, "cells_visited": n, "cells_significant": n}], base, probes, [grad])
@@ -124,7 +125,7 @@ def mine_directed(df, spec: CubeSpec, sig: Significance, probe: Probe, grad: Gra
     enc, keys = base.enc, base.enc.keys
     if probes.limit(1).count() == 0:
         return MineResult(_joined_pairs(base, significant_cells(base, sig, "cube", 0), probes, grad, how, 0), [], base, probes, [grad])
-    wanted = neighbour_keys(base, probes, how.relations).persist()
+    wanted = cut(neighbour_keys(base, probes, how.relations))
     cells_wanted = wanted.select(*keys).distinct()
     masks = sorted(r["mask"] for r in with_shape(cells_wanted, enc).select("mask").distinct().collect())
     rows = base.cells.select(*keys, *Q.columns(spec), F.explode(mask_table(enc, masks)).alias("_m"))

@@ -78,7 +78,7 @@ def search_compact(base: BaseCells, sig: Significance, probes: DataFrame, gradie
         else:
             cells = cells.select("*", *[c.alias(f"q_{k}") for k, c in zip(keys, enc.parent_keys(F.col("lead")))])
             cells = cells.join(L.small(parent, parent_rows), [F.col(f"q_{k}") == F.col(f"s_{k}") for k in keys], "left")
-        cells = cells.withColumn("live", F.when(F.col("_grow"), keep(F.col("_from"), matches))).select(*keys, "mask", "lead", "cnt", "_sig", "g_m", "_ub", "_lb", "live").persist()
+        cells = cut(cells.withColumn("live", F.when(F.col("_grow"), keep(F.col("_from"), matches))).select(*keys, "mask", "lead", "cnt", "_sig", "g_m", "_ub", "_lb", "live"))
         state = cells.filter(size(F.col("live")) > 0).withColumn("after", keep(F.col("live"), possible))
         some = F.when(size(F.col("after")) > 0, F.col("live")).otherwise(F.col("after"))
         state = cut(state.withColumn("after", some if flags.setwide else F.col("after")))
@@ -89,7 +89,6 @@ def search_compact(base: BaseCells, sig: Significance, probes: DataFrame, gradie
         ok, value, bits = gradient_columns(gradients, base, spec.agg, None)
         parts.append(pairs.withColumn("_ok", ok).withColumn("gradient", value).withColumn("passed", bits.cast("int")).filter("_ok").drop("_ok"))
         seen = cells.agg(F.count("*").alias("v"), F.count_if("_sig").alias("s")).first()
-        cells.unpersist()
         kept = state.agg(F.sum(size(F.col("live"))).alias("n"), F.sum(size(F.col("after"))).alias("p")).first()
         n, p = kept["n"] or 0, kept["p"] or 0
         levels.append({"level": depth, "cells_visited": seen["v"], "cells_significant": seen["s"], "live_total": n, "dropped_gradient": n - p})

@@ -16,6 +16,7 @@ from ..functions import quantinfo as Q
 from ..functions.constraints import Significance
 from ..functions.lattice import order_dims, submasks
 from ..model import CubeSpec
+from ..plans.lineage import cut
 from .iceberg import BaseCells, base_cells, roll_up, with_shape
 
 
@@ -134,7 +135,7 @@ def hypertree_cells(base: BaseCells, sig: Significance, allowed: int | None = No
     parts = [with_shape(roll_up(tree, enc, spec, [0]), enc)]
     for j in range(enc.m - 1, -1, -1):
         if j < enc.m - 1:
-            tree = roll_up_level(base, tree, j + 1).persist()
+            tree = cut(roll_up_level(base, tree, j + 1))
         own = enc.bit(j)
         if not allowed & own:
             continue

@@ -42,7 +42,7 @@ def base_cells(df: DataFrame, spec: CubeSpec, edge_kind: str = "width", keep: bo
     coded, enc = encode_dims(rows, spec.dims)
     cells = coded.groupBy(*enc.keys).agg(*Q.summarise(spec, edges))
     if keep:
-        cells = cells.persist()
+        cells = cut(cells)
     return BaseCells(cells, enc, spec, edges, cells.count() if keep else -1)
 
 

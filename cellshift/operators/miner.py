@@ -193,7 +193,7 @@ def search(
         cells = cells.select(*owner, *keys, "mask", "lead", "cnt", "_sig", "_grow", "g_m", "_ub", "_lb")
         if flags.exact_bound and spec.agg == "avg":
             cells = _exact_bounds(base, cells, owner, sig.k)
-        cells = cells.persist()
+        cells = cut(cells)
         growing = cells.filter("_grow").select(*owner, *[F.col(k).alias(f"g_{k}") for k in keys], "mask", "lead", F.col("cnt").alias("g_cnt"), "_sig", "g_m", "_ub", "_lb")
         if parent_live is None:
             joined = growing.join(L.small(side.withColumn("own", F.col("pid")), n_probes), "own") if owned else growing.crossJoin(L.small(side, n_probes))
@@ -226,18 +226,16 @@ def search(
         else:
             after = state.filter("_possible")
         counted = cells.agg(F.count("*").alias("v"), F.count_if("_sig").alias("s")).first()
-        kept = {**state.agg(F.count("*").alias("n"), F.count_if("_possible").alias("p")).first().asDict(), "e": pair_part.count() if count_pairs else 0}
+        grouped = state.groupBy("mask").agg(F.count("*").alias("n"), F.count_if("_possible").alias("p")).collect()
+        kept = {"n": sum(r["n"] for r in grouped), "p": sum(r["p"] for r in grouped), "e": pair_part.count() if count_pairs else 0}
         parent_pairs = joined.count() if count_pairs and depth else 0
-        cells.unpersist()
         dropped = parent_rows - kept["n"] if depth == 0 else max(0, parent_pairs - kept["n"])
         levels.append({"level": depth, "cells_visited": counted["v"], "cells_significant": counted["s"], "live_total": kept["n"], "dropped_gradient": kept["n"] - kept["p"] if flags.gradient else 0, "dropped_dimension": dropped, "pairs": kept["e"]})
-        if depth == enc.m or not kept["n"]:
+        # a group-by is expanded where some probe of it is still possible and some dimension to its left is free
+        parents = sorted(r["mask"] for r in grouped if r["p"] and any(within & 1 << b for b in range(r["mask"].bit_length(), enc.m)))
+        if depth == enc.m or not parents:
             break
-        grouped = after.groupBy("mask").agg(F.count("*").alias("n")).collect()
-        parents = sorted(r["mask"] for r in grouped if any(within & 1 << b for b in range(r["mask"].bit_length(), enc.m)))
-        if not parents:
-            break
-        parent_rows = sum(r["n"] for r in grouped)
+        parent_rows = kept["n"] if flags.setwide else kept["p"]
         parent_live = after.select(*owner, *[F.col(f"g_{k}").alias(k) for k in keys], "pid", *[f"p_{k}" for k in keys], "p_cnt", "p_m")
         survivors = parent_live.select(*owner, *keys).distinct()
         level = level_step(base.cells, enc, spec, survivors, parents, parent_rows, within, owned)
@@ -282,7 +280,7 @@ def mine_live_set(
 ) -> MineResult:
     """All pairs of a probe cell and a related significant cell whose gradient passes."""
     base = df if isinstance(df, BaseCells) else base_cells(df, spec, edge_kind)
-    probes = probe_cells(base, sig, probe).persist()
+    probes = cut(probe_cells(base, sig, probe))
     how = Comparison(L.normal_relations(relations), mutation_arity, comparable, live, tuple(within_dims) if within_dims is not None else None)
     grads = list(grad) if isinstance(grad, (list, tuple)) else [grad]
     if layout == "rows":

@@ -11,6 +11,7 @@ from ..functions import quantinfo as Q
 from ..functions.constraints import Gradient, Probe, Significance
 from ..functions.lattice import Encoding, lattice_size, small
 from ..model import CubeSpec
+from ..plans.lineage import cut
 from .baselines import mine_per_probe
 from .iceberg import BaseCells, base_cells, roll_up, significant_cells, with_shape
 from .miner import Comparison, MineResult, PruneFlags, mine_live_set, named_pairs, pair_relation
@@ -24,7 +25,7 @@ def similar_range_join(df, spec: CubeSpec, sig: Significance, probe: Probe, delt
         raise ValueError("delta must be positive")
     base = df if isinstance(df, BaseCells) else base_cells(df, spec)
     enc, keys = base.enc, base.enc.keys
-    probes = probe_cells(base, sig, probe).persist()
+    probes = cut(probe_cells(base, sig, probe))
     cells = significant_cells(base, sig)
     g = cells.select(*[F.col(k).alias(f"g_{k}") for k in keys], F.col("cnt").alias("g_cnt"), Q.measure(spec.agg).alias("g_m")).withColumn("band", F.floor(F.col("g_m") / delta))
     p = probes.select("pid", *[F.col(k).alias(f"p_{k}") for k in keys], F.col("cnt").alias("p_cnt"), F.col("m").alias("p_m"))
