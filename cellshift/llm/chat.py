@@ -76,66 +76,83 @@ def reply_messages(messages: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def topological_keys(nodes: DataFrame) -> DataFrame:
-    """``nodes`` (conv_id, call_id, turn, after) with ``key``, ``depth`` and ``cyclic``: sorting by (key, depth) puts every call after those it
-    refers to. Only references to calls of the same conversation count."""
-    base = nodes.select("conv_id", "call_id", "turn", "after")
-    edges = base.select("conv_id", "call_id", F.col("turn").alias("own"), F.explode("after").alias("dep"))
-    targets = base.select(F.col("conv_id").alias("_c"), F.col("call_id").alias("dep"), F.col("turn").alias("their"))
-    late = edges.join(targets, (edges["conv_id"].eqNullSafe(F.col("_c"))) & (edges["dep"] == targets["dep"])).filter("their >= own or own is null or their is null")
-    state = base.select("conv_id", "call_id", F.coalesce("turn", F.lit(-1).cast("long")).alias("key"), F.lit(0).alias("depth"), F.lit(False).alias("cyclic"), "after")
+    """``key``, ``depth`` and ``cyclic`` of the nodes (keys, turn, after): sorting by (key, depth) puts every call after those it refers to.
+
+    Only references to calls of the same conversation count. The key starts as the turn and rises to the largest key referred to; the depth
+    counts references among equal keys. Rounds run only while some reference points forward in time.
+    """
+    base = nodes.withColumn("key", F.coalesce("turn", F.lit(-1).cast("long")))
+    edges = base.select(*KEYS, "key", F.explode("after").alias("_dep"))
+    targets = base.select(F.col("_c"), F.col("_n"), F.col("_i").alias("_dep"), F.col("key").alias("_their"))
+    late = edges.join(targets, ["_c", "_n", "_dep"]).filter(F.col("_their") >= F.col("key"))
+    state = base.select(*KEYS, "key", F.lit(0).alias("depth"), F.lit(False).alias("cyclic"), "after")
     if late.limit(1).count() == 0:
         return state.drop("after")
     state = cut(state)
-    for k in range(MAX_ROUNDS + 1):
-        deps = state.select("conv_id", "call_id", F.explode("after").alias("dep"))
-        known = state.select(F.col("conv_id").alias("_c"), F.col("call_id").alias("_d"), F.col("key").alias("_k"), F.col("depth").alias("_p"))
-        least = deps.join(known, deps["conv_id"].eqNullSafe(known["_c"]) & (deps["dep"] == known["_d"])).groupBy("conv_id", "call_id").agg(F.max(F.struct("_k", "_p")).alias("top"))
-        least = least.select(F.col("conv_id").alias("_c"), F.col("call_id").alias("_i"), "top")
-        joined = state.join(least, state["conv_id"].eqNullSafe(least["_c"]) & (state["call_id"] == least["_i"]), "left")
-        wait = F.when(F.col("top").isNotNull() & (F.col("top._k") >= F.col("key")), F.struct(F.col("top._k").alias("key"), (F.col("top._p") + 1).alias("depth")))
-        moved = wait.isNotNull() & ((wait["key"] > F.col("key")) | (wait["depth"] > F.col("depth")))
-        nxt = cut(joined.select("conv_id", "call_id", F.when(moved, wait["key"]).otherwise(F.col("key")).alias("key"), F.when(moved, wait["depth"]).otherwise(F.col("depth")).alias("depth"), moved.alias("_moved"), "after"))
-        state = nxt.drop("_moved")
-        if nxt.filter("_moved").limit(1).count() == 0:
-            return state.select("conv_id", "call_id", "key", "depth", F.lit(False).alias("cyclic"))
-    return nxt.select("conv_id", "call_id", "key", "depth", F.col("_moved").alias("cyclic"))
+    for _ in range(MAX_ROUNDS):
+        deps = state.select(*KEYS, F.explode("after").alias("_dep"))
+        known = state.select("_c", "_n", F.col("_i").alias("_dep"), F.col("key").alias("_k"), F.col("depth").alias("_p"))
+        top = deps.join(known, ["_c", "_n", "_dep"]).groupBy(*KEYS).agg(F.max(F.struct("_k", "_p")).alias("top"))
+        wait = F.when(F.col("top._k") >= F.col("key"), F.struct(F.col("top._k").alias("key"), (F.col("top._p") + 1).alias("depth")))
+        moved = F.coalesce((wait["key"] > F.col("key")) | (wait["depth"] > F.col("depth")), F.lit(False))
+        joined = state.join(top, KEYS, "left").withColumn("_moved", moved)
+        state = cut(joined.select(*KEYS, F.when(F.col("_moved"), wait["key"]).otherwise(F.col("key")).alias("key"), F.when(F.col("_moved"), wait["depth"]).otherwise(F.col("depth")).alias("depth"), F.col("_moved").alias("cyclic"), "after"))
+        if state.filter("cyclic").limit(1).count() == 0:
+            break
+    return state.drop("after")
+
+
+def _keyed(rows: DataFrame, side: str) -> DataFrame:
+    """Null-free join keys: ``_c``, ``_n`` for the conversation and ``_i`` for the identifier; a null identifier meets none of the other side."""
+    return rows.withColumn("_n", F.col("conv_id").isNull().cast("int")).withColumn("_c", F.coalesce(F.col("conv_id").cast("string"), F.lit(""))).withColumn("_i", F.coalesce("call_id", F.lit(f"\0{side}")))
+
+
+KEYS = ["_c", "_n", "_i"]
 
 
 def link(calls: DataFrame, results: DataFrame, schemas: dict | None = None) -> DataFrame:
-    """One row per identifier: ``conv_id, call_id, call_turn, result_turn, status, valid, cyclic, position, repeats, json``."""
+    """One row per identifier: ``conv_id, call_id, call_turn, result_turn, status, valid, cyclic, position, repeats, json``.
+
+    Order and positions are worked out on narrow rows; texts are shuffled once, to the join.
+    """
     schemas = schemas or REPLY_SCHEMA
-    call = calls.groupBy("conv_id", "call_id").agg(F.min(F.struct("turn", "name", "arguments", "after")).alias("c"), F.count("*").alias("n_calls"))
-    call = call.select("conv_id", "call_id", "c.*", "n_calls")
-    result = results.groupBy("conv_id", "call_id").agg(F.min(F.struct("turn", "content")).alias("r"), F.count("*").alias("n_results"))
-    result = result.select(F.col("conv_id").alias("_rc"), F.col("call_id").alias("_ri"), F.col("r.turn").alias("result_turn"), F.col("r.content").alias("content"), "n_results")
-    keys = topological_keys(call).select(F.col("conv_id").alias("_kc"), F.col("call_id").alias("_ki"), "key", "depth", "cyclic")
-    ordered = call.join(keys, call["conv_id"].eqNullSafe(keys["_kc"]) & call["call_id"].eqNullSafe(keys["_ki"]), "left").drop("_kc", "_ki")
-    both = ordered.join(result.hint("shuffle_hash"), F.col("conv_id").eqNullSafe(F.col("_rc")) & (F.col("call_id") == F.col("_ri")), "full_outer")
+    calls, results = _keyed(calls, "call"), _keyed(results, "result")
+    asked = calls.groupBy(*KEYS).agg(F.min("conv_id").alias("conv_id"), F.min("call_id").alias("call_id"), F.min(F.struct("turn", "after")).alias("x"), F.count("*").alias("n_calls")).select(*KEYS, "conv_id", "call_id", "x.turn", "x.after", "n_calls")
+    told = results.groupBy(*KEYS).agg(F.min("conv_id").alias("_rc"), F.min("call_id").alias("_ri"), F.min("turn").alias("result_turn"), F.count("*").alias("n_results"))
+    asked = cut(asked)
+    keys = topological_keys(asked.select(*KEYS, "turn", "after"))
+    both = asked.drop("after").join(keys, KEYS, "left").join(told, KEYS, "full_outer")
+    both = both.withColumn("conv_id", F.coalesce("conv_id", "_rc")).withColumn("call_id", F.coalesce("call_id", "_ri")).drop("_rc", "_ri")
+    placed = positions(both.withColumn("_key", F.coalesce("key", "result_turn", F.lit(-1).cast("long"))).withColumn("_depth", F.coalesce("depth", F.lit(0))))
+    call = calls.groupBy(*KEYS).agg(F.min(F.struct("turn", "name", "arguments")).alias("c"))
+    result = results.groupBy(*KEYS).agg(F.min(F.struct("turn", "content")).alias("r"))
+    rows = placed.join(call.hint("shuffle_hash"), KEYS, "left").join(result.hint("shuffle_hash"), KEYS, "left")
     called, answered = F.col("n_calls").isNotNull(), F.col("n_results").isNotNull()
+    name, arguments, content = F.col("c.name"), F.col("c.arguments"), F.col("r.content")
     status = F.when(called & answered, "linked").when(called, "no_result").otherwise("no_call")
-    valid = called & valid_arguments(F.col("name"), F.col("arguments"), schemas)
-    # parts in the order of their names, strings escaped by the JSON writer
-    text = lambda c: F.substring(F.to_json(F.array(c)), 2, 2_000_000_000)
-    string = lambda c: F.expr("null").cast("string") if c is None else F.regexp_replace(text(c), r"\]$", "")
+    # parts in the order of their names
     body = F.concat(
-        F.lit('{"arguments":'), F.coalesce(canonical(F.col("arguments")), F.lit("null")), F.lit(',"id":'), string(F.coalesce("call_id", "_ri", F.lit(""))),
-        F.lit(',"name":'), string(F.coalesce("name", F.lit(""))), F.lit(',"result":'), F.when(answered & F.col("content").isNotNull(), string(F.col("content"))).otherwise("null"), F.lit("}"),
+        F.lit('{"arguments":'), F.coalesce(canonical(arguments), F.lit("null")), F.lit(',"id":'), _string(F.coalesce("call_id", F.lit(""))),
+        F.lit(',"name":'), _string(F.coalesce(name, F.lit(""))), F.lit(',"result":'), F.when(answered & content.isNotNull(), _string(content)).otherwise("null"), F.lit("}"),
     )
-    rows = both.select(
-        F.coalesce("conv_id", "_rc").alias("conv_id"), F.coalesce("call_id", "_ri").alias("call_id"), F.col("turn").alias("call_turn"), "result_turn", status.alias("status"), valid.alias("valid"),
-        F.coalesce("cyclic", F.lit(False)).alias("cyclic"), (F.coalesce("n_calls", F.lit(0)) + F.coalesce("n_results", F.lit(0))).alias("repeats"), body.alias("json"),
-        F.coalesce("key", "result_turn", F.lit(-1).cast("long")).alias("_key"), F.coalesce("depth", F.lit(0)).alias("_depth"),
+    return rows.select(
+        "conv_id", "call_id", F.col("turn").alias("call_turn"), "result_turn", status.alias("status"), (called & valid_arguments(name, arguments, schemas)).alias("valid"),
+        F.coalesce("cyclic", F.lit(False)).alias("cyclic"), "position", (F.coalesce("n_calls", F.lit(0)) + F.coalesce("n_results", F.lit(0))).alias("repeats"), body.alias("json"),
     )
-    return positions(rows).drop("_key", "_depth")
+
+
+def _string(c: Column) -> Column:
+    """A JSON string: the element of a one-element array as the JSON writer escapes it."""
+    return F.regexp_replace(F.substring(F.to_json(F.array(c)), 2, 2_000_000_000), r"\]$", "")
 
 
 def positions(rows: DataFrame) -> DataFrame:
-    """0-based place of each row in its conversation by (key, depth, turn, id)."""
+    """0-based ``position`` of each row in its conversation by (_key, _depth, turn, id)."""
+    group = ["_c", "_n"]
     ranged = rows.withColumn("_range", F.floor(F.col("_key") / RANGE))
-    counts = ranged.groupBy("conv_id", "_range").agg(F.count("*").alias("_n"))
-    before = Window.partitionBy("conv_id").orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = counts.select(F.col("conv_id").alias("_oc"), F.col("_range").alias("_or"), F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_off"))
-    inside = Window.partitionBy("conv_id", "_range").orderBy("_key", "_depth", F.coalesce("call_turn", "result_turn"), "call_id", "json")
+    counts = ranged.groupBy(*group, "_range").agg(F.count("*").alias("_m"))
+    before = Window.partitionBy(*group).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = counts.withColumn("_off", F.coalesce(F.sum("_m").over(before), F.lit(0))).drop("_m")
+    inside = Window.partitionBy(*group, "_range").orderBy("_key", "_depth", F.coalesce("turn", "result_turn"), "_i")
     numbered = ranged.withColumn("_r", F.row_number().over(inside) - 1)
-    joined = numbered.join(offsets, numbered["conv_id"].eqNullSafe(offsets["_oc"]) & (numbered["_range"] == offsets["_or"]), "left")
-    return joined.withColumn("position", (F.col("_off") + F.col("_r")).cast("long")).drop("_range", "_oc", "_or", "_off", "_r")
+    return numbered.join(offsets, [*group, "_range"]).withColumn("position", (F.col("_off") + F.col("_r")).cast("long")).drop("_range", "_off", "_r", "_key", "_depth")
