@@ -21,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import short_batches
@@ -232,8 +232,8 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.3, steps: int =
 def labelled_sample(docs: DataFrame, labels: DataFrame, keep: Column, per_class: int = SAMPLE_PER_CLASS) -> list[tuple[str, int]]:
     """At most ``per_class`` texts of each label, by a hash of the id; ids are drawn first, so the broadcast holds 2 * per_class rows at most."""
     marks = labels.filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & keep).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    ordered = Window.partitionBy("toxic").orderBy(F.xxhash64("doc_id"), "doc_id")
-    drawn = marks.withColumn("r", F.row_number().over(ordered)).filter(F.col("r") <= per_class).drop("r")
+    first = lambda side: marks.filter(side).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class)
+    drawn = first(F.col("toxic") > 0).unionByName(first(F.col("toxic") <= 0))
     rows = docs.filter(F.col("text").isNotNull() & (F.length("text") <= SAMPLE_DOC_CHARS)).select("doc_id", "text").join(F.broadcast(drawn), "doc_id")
     got = rows.dropDuplicates(["doc_id"]).orderBy("doc_id").collect()
     return [(r["text"], int(r["toxic"] > 0)) for r in got]
