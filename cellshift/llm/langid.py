@@ -199,12 +199,23 @@ class CrossParser:
 
 
 def training_sample(docs: DataFrame, keep: Column, per_language: int = SAMPLE_DOCS) -> dict[str, list[str]]:
-    """At most ``per_language`` labelled texts a language, by a hash of the id; the limit is applied before the rows of a language meet."""
+    """At most ``per_language`` labelled texts a language, by a hash of the id. Only ids below a hash limit are ranked, about three times
+    as many as are drawn; the texts of those drawn (a bounded broadcast) are fetched by a second scan."""
     rows = docs.filter(keep & F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.length("text") <= SAMPLE_DOC_CHARS))
-    ordered = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("text"))
-    drawn = rows.select("lang", "doc_id", "text").withColumn("r", F.row_number().over(ordered)).filter(F.col("r") <= per_language)
+    counts = rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MAX_LANGUAGES).collect()
+    # below this hash lie about three times the documents wanted of a language, so few rows of it meet in the ranking
+    share = F.lit(0)
+    for r in counts:
+        share = F.when(F.col("lang") == r["lang"], math.ceil(1e6 * min(1.0, 3 * per_language / r["n"]))).otherwise(share)
+    near = rows.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < share)
+    ids = near.select("lang", "doc_id", F.xxhash64("text").alias("_h")).distinct()
+    ordered = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id", "_h")
+    drawn = ids.withColumn("r", F.row_number().over(ordered)).filter(F.col("r") <= per_language)
+    chosen = drawn.orderBy("r", "lang").limit(MAX_LANGUAGES * per_language).select(F.col("lang").alias("_l"), F.col("doc_id").alias("_d"), F.col("_h").alias("_dh"), "r")
+    on = F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("lang") == F.col("_l")) & (F.xxhash64("text") == F.col("_dh"))
+    drawn = rows.select("doc_id", "lang", "text").join(F.broadcast(chosen), on).select("lang", "r", "text").distinct()
     samples: dict[str, list[tuple[int, str]]] = {}
-    for row in drawn.select("lang", "r", "text").limit(MAX_LANGUAGES * per_language).collect():
+    for row in drawn.collect():
         samples.setdefault(row["lang"], []).append((row["r"], row["text"]))
     return {k: [t for _, t in sorted(v)] for k, v in samples.items()}
 
