@@ -49,12 +49,14 @@ def external_shuffle(docs: DataFrame, shards: int = SHARDS, bucket_bytes: int =
     winner = F.greatest(*[F.xxhash64(key, F.lit(i), F.lit(seed)) for i in range(shards)]) if shards > 1 else F.xxhash64(key, F.lit(0), F.lit(seed))
     grown_shard = F.when(grown > winner, F.lit(shards)).otherwise(F.col("_shard")) if more else F.lit(None).cast("int")
     record = F.struct(*payload, grown_shard.cast("int").alias("grown_shard"))
-    gathered = place.select("_shard", "_bucket", record.alias("_rec")).groupBy("_shard", "_bucket").agg(F.collect_list("_rec").alias("_recs"))
+    # a fixed number of partitions and a fixed order of buckets in each make the draws of the shuffle repeatable, on a retry as well
+    dealt = place.select("_shard", "_bucket", record.alias("_rec")).repartition(shards * m, "_shard", "_bucket")
+    gathered = dealt.groupBy("_shard", "_bucket").agg(F.sort_array(F.collect_list("_rec")).alias("_recs")).sortWithinPartitions("_shard", "_bucket")
+    shuffled = gathered.select("_shard", "_bucket", F.shuffle("_recs", F.lit(seed)).alias("_recs"))
     counts = place.groupBy("_shard", "_bucket").agg(F.count("*").alias("_n"))
     before = Window.partitionBy("_shard").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.withColumn("_offset", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
-    dealt = gathered.join(offsets, ["_shard", "_bucket"]).select("_shard", "_bucket", "_offset", F.shuffle(F.sort_array("_recs"), F.lit(seed)).alias("_recs"))
-    out = dealt.select("_shard", "_bucket", "_offset", F.posexplode("_recs").alias("_pos", "_rec"))
+    out = shuffled.join(offsets, ["_shard", "_bucket"]).select("_shard", "_bucket", "_offset", F.posexplode("_recs").alias("_pos", "_rec"))
     return out.select("_rec.*", F.col("_shard").cast("int").alias("shard"), F.col("_bucket").alias("bucket"), (F.col("_offset") + F.col("_pos")).cast("long").alias("slot"))
 
 
