@@ -80,6 +80,7 @@ def topological_keys(nodes: DataFrame) -> DataFrame:
 
     Only references to calls of the same conversation count. The key starts as the turn and rises to the largest key referred to; the depth
     counts references among equal keys. Rounds run only while some reference points forward in time.
+    In a circle the depth passes the number of nodes, which marks it and what refers to it (chains of over MAX_ROUNDS / 2 such references too).
     """
     base = nodes.withColumn("key", F.coalesce("turn", F.lit(-1).cast("long")))
     edges = base.select(*KEYS, "key", F.explode("after").alias("_dep"))
@@ -88,18 +89,23 @@ def topological_keys(nodes: DataFrame) -> DataFrame:
     state = base.select(*KEYS, "key", F.lit(0).alias("depth"), F.lit(False).alias("cyclic"), "after")
     if late.limit(1).count() == 0:
         return state.drop("after")
-    state = cut(state)
-    for _ in range(MAX_ROUNDS):
+    # only conversations with such a reference go through the rounds; a chain of references there has no more links than nodes
+    troubled = cut(late.select("_c", "_n").distinct())
+    calm = state.join(troubled, ["_c", "_n"], "left_anti").drop("after")
+    state = cut(state.join(troubled, ["_c", "_n"], "left_semi"))
+    longest = state.groupBy("_c", "_n").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    deepest = min(MAX_ROUNDS // 2, longest)
+    for _ in range(2 * deepest + 2):
         deps = state.select(*KEYS, F.explode("after").alias("_dep"))
         known = state.select("_c", "_n", F.col("_i").alias("_dep"), F.col("key").alias("_k"), F.col("depth").alias("_p"))
         top = deps.join(known, ["_c", "_n", "_dep"]).groupBy(*KEYS).agg(F.max(F.struct("_k", "_p")).alias("top"))
         wait = F.when(F.col("top._k") >= F.col("key"), F.struct(F.col("top._k").alias("key"), (F.col("top._p") + 1).alias("depth")))
         moved = F.coalesce((wait["key"] > F.col("key")) | (wait["depth"] > F.col("depth")), F.lit(False))
         joined = state.join(top, KEYS, "left").withColumn("_moved", moved)
-        state = cut(joined.select(*KEYS, F.when(F.col("_moved"), wait["key"]).otherwise(F.col("key")).alias("key"), F.when(F.col("_moved"), wait["depth"]).otherwise(F.col("depth")).alias("depth"), F.col("_moved").alias("cyclic"), "after"))
-        if state.filter("cyclic").limit(1).count() == 0:
-            break
-    return state.drop("after")
+        state = cut(joined.select(*KEYS, F.when(F.col("_moved"), wait["key"]).otherwise(F.col("key")).alias("key"), F.when(F.col("_moved"), wait["depth"]).otherwise(F.col("depth")).alias("depth"), F.col("_moved").alias("moved"), "after"))
+        if state.filter("moved").limit(1).count() == 0:
+            return calm.unionByName(state.select(*KEYS, "key", "depth", F.lit(False).alias("cyclic")))
+    return calm.unionByName(state.select(*KEYS, "key", "depth", (F.col("depth") >= deepest).alias("cyclic")))
 
 
 def _keyed(rows: DataFrame, side: str) -> DataFrame:
