@@ -3,15 +3,23 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` in the folder that ``spark.checkpoint.dir`` names; only where it names none (tests) a temporary folder is set."""
+    """Materialise ``df`` as a table in the folder that ``spark.checkpoint.dir`` names and read it back; only where none is named (tests) a
+    temporary folder is set.
+
+    A table has true sizes, so the next join is planned on facts. A checkpointed frame keeps the estimates of its plan instead, which joins
+    multiply from level to level.
+    """
     spark = df.sparkSession
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         folder = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
         sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="cellshift-checkpoints"))
-    return df.checkpoint(eager=True)
+    path = f"{sc.getCheckpointDir()}/cut-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.parquet(path)
