@@ -228,19 +228,19 @@ def sql_mine(spark: SparkSession, d: str) -> DataFrame:
     return spark.sql("SELECT relation, count(*) AS n FROM mined GROUP BY relation")
 
 
-def _w(table: str, columns: dict[str, object], *keep: str):
-    return lambda spark, d: load(spark, d, table).select(*keep, *[c.alias(n) for n, c in columns.items()])
+def _w(table: str, columns, *keep: str):
+    """Window columns of a table; ``columns`` is called with a session at hand, as columns can't be built without one."""
+    return lambda spark, d: load(spark, d, table).select(*keep, *[c.alias(n) for n, c in columns().items()])
 
 
-_CUST = Window.partitionBy("o_custkey").orderBy("o_orderkey")
-_PRIO = Window.partitionBy("o_orderpriority").orderBy("o_totalprice", "o_orderkey")
-_STATUS = Window.partitionBy("o_custkey").orderBy("o_orderstatus")
-_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
+_CUST = lambda: Window.partitionBy("o_custkey").orderBy("o_orderkey")
+_PRIO = lambda: Window.partitionBy("o_orderpriority").orderBy("o_totalprice", "o_orderkey")
+_STATUS = lambda: Window.partitionBy("o_custkey").orderBy("o_orderstatus")
+_USER = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
 _CUST_SQL = "OVER (PARTITION BY o_custkey ORDER BY o_orderkey{})"
 _PRIO_SQL = "OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice, o_orderkey)"
 _USER_SQL = "OVER (PARTITION BY user_id ORDER BY ts, event_id{})"
-_DAYS = F.datediff("o_orderdate", F.lit("1995-01-01"))
-_DAY_RANGE = Window.partitionBy("o_custkey").orderBy(_DAYS).rangeBetween(-365, 0)
+_DAY_RANGE = lambda: Window.partitionBy("o_custkey").orderBy(F.datediff("o_orderdate", F.lit("1995-01-01"))).rangeBetween(-365, 0)
 _FULL = (Window.unboundedPreceding, Window.unboundedFollowing)
 
 _line_ok = q("lineitem", lambda t: t)
@@ -326,20 +326,20 @@ SURFACE: dict[str, tuple] = {
     "op_agg_hll": (q("lineitem", lambda t: t.groupBy("l_returnflag").agg(F.hll_sketch_agg("l_partkey").alias("s")).agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("parts"))), None),
     "op_agg_salted": (agg_salted, "SELECT l_returnflag AS key, CAST(count(*) AS BIGINT) AS n FROM lineitem GROUP BY 1"),
     # --- windows
-    "op_win_row_number": (_w("orders", {"r": F.row_number().over(_CUST)}, "o_orderkey"), f"SELECT o_orderkey, CAST(row_number() {_CUST_SQL.format('')} AS INTEGER) AS r FROM orders"),
-    "op_win_rank": (_w("orders", {"r": F.rank().over(_STATUS)}, "o_orderkey"), "SELECT o_orderkey, CAST(rank() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS r FROM orders"),
-    "op_win_dense_rank": (_w("orders", {"r": F.dense_rank().over(_STATUS)}, "o_orderkey"), "SELECT o_orderkey, CAST(dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS r FROM orders"),
-    "op_win_ntile": (_w("orders", {"r": F.ntile(4).over(_PRIO)}, "o_orderkey"), f"SELECT o_orderkey, CAST(ntile(4) {_PRIO_SQL} AS INTEGER) AS r FROM orders"),
-    "op_win_percent_rank": (_w("orders", {"r": F.percent_rank().over(_PRIO)}, "o_orderkey"), f"SELECT o_orderkey, percent_rank() {_PRIO_SQL} AS r FROM orders"),
-    "op_win_cume_dist": (_w("orders", {"r": F.cume_dist().over(_PRIO)}, "o_orderkey"), f"SELECT o_orderkey, cume_dist() {_PRIO_SQL} AS r FROM orders"),
-    "op_win_lag": (_w("events", {"x": F.lag("event_id").over(_USER)}, "event_id"), f"SELECT event_id, lag(event_id) {_USER_SQL.format('')} AS x FROM events"),
-    "op_win_lead": (_w("events", {"x": F.lead("event_id", 2).over(_USER)}, "event_id"), f"SELECT event_id, lead(event_id, 2) {_USER_SQL.format('')} AS x FROM events"),
-    "op_win_first": (_w("events", {"x": F.first("event_id").over(_USER)}, "event_id"), f"SELECT event_id, first_value(event_id) {_USER_SQL.format('')} AS x FROM events"),
-    "op_win_last": (_w("events", {"x": F.last("event_id").over(_USER.rowsBetween(*_FULL))}, "event_id"), f"SELECT event_id, last_value(event_id) {_USER_SQL.format(' ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING')} AS x FROM events"),
-    "op_win_nth": (_w("events", {"x": F.nth_value("event_id", 3).over(_USER.rowsBetween(*_FULL))}, "event_id"), f"SELECT event_id, nth_value(event_id, 3) {_USER_SQL.format(' ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING')} AS x FROM events"),
-    "op_win_rows_frame": (_w("orders", {"x": F.sum(cents("o_totalprice")).over(_CUST.rowsBetween(-2, 0))}, "o_orderkey"), f"SELECT o_orderkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) {_CUST_SQL.format(' ROWS BETWEEN 2 PRECEDING AND CURRENT ROW')} AS BIGINT) AS x FROM orders"),
-    "op_win_range_frame": (_w("orders", {"x": F.count("*").over(_DAY_RANGE)}, "o_orderkey"), "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) RANGE BETWEEN 365 PRECEDING AND CURRENT ROW) AS x FROM orders"),
-    "op_win_running_sum": (_w("orders", {"x": F.sum(cents("o_totalprice")).over(_CUST.rowsBetween(Window.unboundedPreceding, 0))}, "o_orderkey"), f"SELECT o_orderkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) {_CUST_SQL.format(' ROWS UNBOUNDED PRECEDING')} AS BIGINT) AS x FROM orders"),
+    "op_win_row_number": (_w("orders", lambda: {"r": F.row_number().over(_CUST())}, "o_orderkey"), f"SELECT o_orderkey, CAST(row_number() {_CUST_SQL.format('')} AS INTEGER) AS r FROM orders"),
+    "op_win_rank": (_w("orders", lambda: {"r": F.rank().over(_STATUS())}, "o_orderkey"), "SELECT o_orderkey, CAST(rank() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS r FROM orders"),
+    "op_win_dense_rank": (_w("orders", lambda: {"r": F.dense_rank().over(_STATUS())}, "o_orderkey"), "SELECT o_orderkey, CAST(dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS r FROM orders"),
+    "op_win_ntile": (_w("orders", lambda: {"r": F.ntile(4).over(_PRIO())}, "o_orderkey"), f"SELECT o_orderkey, CAST(ntile(4) {_PRIO_SQL} AS INTEGER) AS r FROM orders"),
+    "op_win_percent_rank": (_w("orders", lambda: {"r": F.percent_rank().over(_PRIO())}, "o_orderkey"), f"SELECT o_orderkey, percent_rank() {_PRIO_SQL} AS r FROM orders"),
+    "op_win_cume_dist": (_w("orders", lambda: {"r": F.cume_dist().over(_PRIO())}, "o_orderkey"), f"SELECT o_orderkey, cume_dist() {_PRIO_SQL} AS r FROM orders"),
+    "op_win_lag": (_w("events", lambda: {"x": F.lag("event_id").over(_USER())}, "event_id"), f"SELECT event_id, lag(event_id) {_USER_SQL.format('')} AS x FROM events"),
+    "op_win_lead": (_w("events", lambda: {"x": F.lead("event_id", 2).over(_USER())}, "event_id"), f"SELECT event_id, lead(event_id, 2) {_USER_SQL.format('')} AS x FROM events"),
+    "op_win_first": (_w("events", lambda: {"x": F.first("event_id").over(_USER())}, "event_id"), f"SELECT event_id, first_value(event_id) {_USER_SQL.format('')} AS x FROM events"),
+    "op_win_last": (_w("events", lambda: {"x": F.last("event_id").over(_USER().rowsBetween(*_FULL))}, "event_id"), f"SELECT event_id, last_value(event_id) {_USER_SQL.format(' ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING')} AS x FROM events"),
+    "op_win_nth": (_w("events", lambda: {"x": F.nth_value("event_id", 3).over(_USER().rowsBetween(*_FULL))}, "event_id"), f"SELECT event_id, nth_value(event_id, 3) {_USER_SQL.format(' ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING')} AS x FROM events"),
+    "op_win_rows_frame": (_w("orders", lambda: {"x": F.sum(cents("o_totalprice")).over(_CUST().rowsBetween(-2, 0))}, "o_orderkey"), f"SELECT o_orderkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) {_CUST_SQL.format(' ROWS BETWEEN 2 PRECEDING AND CURRENT ROW')} AS BIGINT) AS x FROM orders"),
+    "op_win_range_frame": (_w("orders", lambda: {"x": F.count("*").over(_DAY_RANGE())}, "o_orderkey"), "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) RANGE BETWEEN 365 PRECEDING AND CURRENT ROW) AS x FROM orders"),
+    "op_win_running_sum": (_w("orders", lambda: {"x": F.sum(cents("o_totalprice")).over(_CUST().rowsBetween(Window.unboundedPreceding, 0))}, "o_orderkey"), f"SELECT o_orderkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT)) {_CUST_SQL.format(' ROWS UNBOUNDED PRECEDING')} AS BIGINT) AS x FROM orders"),
     "op_win_topk_per_group": (q("orders", lambda t: t.withColumn("r", F.row_number().over(Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey"))).filter("r <= 3").select("o_orderpriority", "o_orderkey", "r")), "SELECT o_orderpriority, o_orderkey, CAST(row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS INTEGER) AS r FROM orders QUALIFY r <= 3"),
     # --- sorting
     "op_sort_global": (q("orders", lambda t: t.select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey")), "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey"),
