@@ -622,8 +622,8 @@ SELECT path, pos AS depth, count(*) AS count, CAST(sum(psale) AS BIGINT) AS psum
     "tx_itemsets_avg": (_tx("avg", ">=", 1.05), tx_sql("avg", ">= 1.05")),
     "tx_itemsets_avg_bins": (_tx("avg", ">=", 1.05, bins=3), tx_sql("avg", ">= 1.05")),
     "tx_itemsets_avg_shards": (_tx("avg", ">=", 1.05, shards=True), tx_sql("avg", ">= 1.05")),
-    "tx_itemsets_sum": (_tx("sum", ">=", 0.2), tx_sql("sum", ">= 0.2")),
-    "tx_itemsets_count": (_tx("count", ">=", 0.2), tx_sql("count", ">= 0.2")),
+    "tx_itemsets_sum": (_tx("sum", ">=", 0.15), tx_sql("sum", ">= 0.15")),
+    "tx_itemsets_count": (_tx("count", ">=", 0.15), tx_sql("count", ">= 0.15")),
     "tx_pair_probe": (_tx("avg", ">=", 1.02, [["Brand#2", "Brand#1"]]), tx_sql("avg", ">= 1.02", [["Brand#1", "Brand#2"]])),
     "tx_subset_probes": (_tx("avg", ">=", 1.02, [["Brand#2", "Brand#1"]], subsets=True), tx_sql("avg", ">= 1.02", [["Brand#1"], ["Brand#2"], ["Brand#1", "Brand#2"]])),
     "tx_context_swap": (tx_context_swap, _SWAP_SQL),
