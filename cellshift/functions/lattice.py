@@ -20,6 +20,7 @@ from ..plans.lineage import cut
 
 WORD_BITS = 62
 LITERAL_LABELS = 20_000  #: values of all dimensions that may stand in a plan as literals; larger dictionaries are joined
+SEARCHED_VALUES = 256  #: values of a dimension that are coded by a search in a literal array
 BROADCAST_ROWS = 500_000  #: rows of a lookup side that may be broadcast
 
 RELATIONS = ("ancestor", "descendant", "sibling")
@@ -139,7 +140,8 @@ def encode_dims(df: DataFrame, dims: tuple[str, ...]) -> tuple[DataFrame, Encodi
     """``df`` with the key words of its full-detail cells in place of the dimensions, and the encoding.
 
     Codes follow the order of the values as text (NULL first). One job collects the distinct values; only their numbers, and small dictionaries,
-    reach the driver.
+    reach the driver. A dimension of at most SEARCHED_VALUES values is coded by its place in a literal array, a larger one by a join: every join
+    adds constraints that the optimizer combines with those of all others, so ten joins in a row would take it minutes.
     """
     values = df.select(F.explode(F.array(*[F.struct(F.lit(i).alias("pos"), F.col(f"`{d}`").cast("string").alias("value")) for i, d in enumerate(dims)])).alias("v")).select("v.*").distinct()
     dictionary = cut(values.withColumn("code", F.row_number().over(Window.partitionBy("pos").orderBy(F.col("value").asc_nulls_first()))))
@@ -152,10 +154,17 @@ def encode_dims(df: DataFrame, dims: tuple[str, ...]) -> tuple[DataFrame, Encodi
             labels[r["pos"]] = labels[r["pos"]][: r["code"] - 1] + [r["value"]]
     enc = Encoding(tuple(dims), cards, dictionary, labels)
     out = df
+    codes = []
     for i, d in enumerate(dims):
+        value = F.col(f"`{d}`").cast("string")
+        if labels is not None and cards[i] <= SEARCHED_VALUES:
+            known = F.array(*[F.lit(x) for x in labels[i]]).cast("array<string>")
+            codes.append(F.when(value.isNull(), 1).otherwise(F.array_position(known, value)).cast("int"))
+            continue
         side = dictionary.filter(F.col("pos") == i).select(F.col("value").alias("_value"), F.col("code").alias(f"_c{i}"))
-        out = out.join(small(side, cards[i]), F.col(f"`{d}`").cast("string").eqNullSafe(F.col("_value"))).drop("_value")
-    out = out.select(*df.columns, *enc.packed([F.col(f"_c{i}") for i in range(len(dims))]))
+        out = out.join(small(side, cards[i]), value.eqNullSafe(F.col("_value"))).drop("_value")
+        codes.append(F.col(f"_c{i}"))
+    out = out.select(*df.columns, *enc.packed(codes))
     return out, enc
 
 
