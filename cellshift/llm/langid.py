@@ -186,16 +186,20 @@ class CrossParser:
         letters = int(total[-1])
         return (total[:-1] * self.bits / letters if letters else total[:-1]), letters
 
-    def predict(self, text: str | None) -> tuple[str, float]:
-        """Language and score: 1 - best / second best, scaled by a logistic to 0.5 .. 1."""
+    def judge(self, text: str | None) -> tuple[str, float, float | None, float | None]:
+        """Language, score (a logistic of the margin, 0.5 .. 1), bits a letter in it, and by how many bits the second language needs more."""
         h, letters = self.entropies(text)
         if not letters or not self.languages:
-            return UNKNOWN, 0.0
+            return UNKNOWN, 0.0, None, None
         best = int(np.argmin(h))
         if len(h) == 1:
-            return self.languages[0], 1.0
-        second = np.partition(h, 1)[1]
-        return self.languages[best], float(1 / (1 + math.exp(-min(50.0, 4.0 * (second - h[best])))))
+            return self.languages[0], 1.0, float(h[0]), None
+        margin = float(np.partition(h, 1)[1] - h[best])
+        return self.languages[best], float(1 / (1 + math.exp(-min(50.0, 4.0 * margin)))), float(h[best]), margin
+
+    def predict(self, text: str | None) -> tuple[str, float]:
+        """Language and score."""
+        return self.judge(text)[:2]
 
 
 def training_sample(docs: DataFrame, keep: Column, per_language: int = SAMPLE_DOCS) -> dict[str, list[str]]:
@@ -224,14 +228,16 @@ def fit(docs: DataFrame, keep: Column, per_language: int = SAMPLE_DOCS) -> Cross
     return CrossParser(training_sample(docs, keep, per_language))
 
 
-def identify(docs: DataFrame, model: CrossParser, carry: list[str] | None = None) -> DataFrame:
-    """Columns ``carry`` of each document with ``lang_pred`` and ``score``."""
+def identify(docs: DataFrame, model: CrossParser, carry: list[str] | None = None, detail: bool = False) -> DataFrame:
+    """Columns ``carry`` of each document with ``lang_pred`` and ``score``; if ``detail``, also ``bits`` a letter and ``margin`` to the second."""
     spark = docs.sparkSession
     short_batches(spark)
     carry = carry or ["doc_id"]
     shared = spark.sparkContext.broadcast(model)
     rows = docs.select(*carry, F.col("text").alias("_text"))
     schema = rows.drop("_text").withColumn("lang_pred", F.lit("")).withColumn("score", F.lit(0.0)).schema
+    if detail:
+        schema = schema.add("bits", "double").add("margin", "double")
     names = schema.fieldNames()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -239,7 +245,8 @@ def identify(docs: DataFrame, model: CrossParser, carry: list[str] | None = None
         for b in batches:
             texts = b.column(b.num_columns - 1).to_pylist()
             parser.learn({w for t in texts if t for w in t.split()})
-            got = [parser.predict(t) for t in texts]
-            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array([x for x, _ in got], pa.string()), pa.array([y for _, y in got], pa.float64())], names)
+            told = list(zip(*map(parser.judge, texts))) or [()] * 4
+            found = [pa.array(told[0], pa.string()), *[pa.array(x, pa.float64()) for x in told[1 : 4 if detail else 2]]]
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], *found], names)
 
     return rows.mapInArrow(run, schema)
