@@ -213,7 +213,8 @@ def label(fps: DataFrame) -> DataFrame:
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` left when each component keeps its smallest id (null ids last; of rows with equal id and text, one).
+    """The rows of ``docs`` left when each component keeps its smallest id (null ids last). Rows that repeat an id and text all
+    stay; the pipeline's ``near_copies.keep_one`` leaves one.
 
     A row is known by (id, hash of the text); a component's row is an aggregate, so a large group never meets in a task. The texts are
     filtered by a semi-join with the kept rows.
