@@ -165,10 +165,10 @@ def midpoint_links(rows: DataFrame, masks: list[int]) -> DataFrame:
     return points.join(least, ["t", "point"]).filter("fp <> a").select("a", F.col("fp").alias("b"))
 
 
-def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, root) of every node that has a link; root is the least node of its component (signed order).
+def components(links: DataFrame) -> DataFrame:
+    """(node, root) of every node that has a link, roots left out; root is the least node of its component (signed order).
 
-    Large-star then small-star until nothing changes: every edge ends as (root, node).
+    Large-star then small-star until nothing changes, however many rounds that takes: every edge ends as (root, node).
     """
     edges = cut(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a <> b").distinct())
 
@@ -179,7 +179,7 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     last = state(edges)
     if not last[0]:
         return edges.select(F.col("b").alias("node"), F.col("a").alias("root"))
-    for _ in range(rounds):
+    while True:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.join(low, "a").filter("b > a").select(F.col("m").alias("a"), "b").filter("a <> b").distinct()

@@ -264,7 +264,7 @@ def test_simhash_edges(spark):
     assert by[1, "0" * 16] == by[2, "0" * 16] == 1 and by[None, f"{plain_fingerprint(ODD[0][1]):016x}"] is None
     kept = sorted((r["doc_id"] or 0) for r in simhash.keep_first(full.drop("component_id")).select("doc_id").collect())
     assert kept == [0, 1, 4, 5, 5]  # equal rows (id and text) are one document that occurs twice
-    chain = spark.createDataFrame([(i, i + 1) for i in range(40)], "a long, b long")
+    chain = spark.createDataFrame([(i, i + 1) for i in range(400)], "a long, b long")
     assert {r["root"] for r in simhash.components(chain).collect()} == {0}
 
 
