@@ -2,14 +2,16 @@
 
 A lexicon trie holds toxic terms and, marked ``stem``, word beginnings; both are learned from the labelled sample (terms whose documents are
 almost always toxic, in a fair share of them) on top of a small fixed list. Levenshtein automata of all terms, intersected with the trie, run as one lazily built
-deterministic automaton over the letters of a word: a state is the set of (trie node, edits used) pairs. Words within one edit of a long term
-are misspellings of it; stems match exactly and accept any ending. Each distinct word is run once per worker and remembered.
+deterministic automaton over the letters of a word: a state is the set of (trie node, edits used) pairs. Words within one edit of a term of four
+letters or more are misspellings of it, unless they are words of their own: everyday neighbours of the fixed terms, and any word of a clean document of the
+sample. Stems match exactly and accept any ending. Each distinct word is run once per worker and remembered.
 
 Every hit is scored in a window of tokens around it: quotation marks and reporting verbs speak for a quotation, second-person words and
 further hits for abuse. Counts of hits by kind and context feed a logistic regression fitted on the same sample.
 
 Defined cases: null and empty texts are scored by the intercept alone; without labelled rows of both kinds only the fixed list speaks; labels
-repeated for an id count once (the largest); an empty table gives no rows.
+repeated for an id count once (the largest); very long texts are scored whole, word by word; ties and repeated rows get equal scores; extra columns
+are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -30,10 +32,15 @@ from .common import short_batches
 SEED_TERMS = "idiot moron stupid scum loser pathetic disgusting worthless trash clown imbecile bastard asshole bitch retard dumbass".split()
 SECOND_PERSON = frozenset("you your yours yourself du dich dir dein deine tu te toi ton votre vous tus usted vosotros".split())
 REPORTING = frozenset("said says wrote writes quoted quote called quoting sagte schrieb zitat dit écrit dijo escribió".split())
+#: Everyday words one edit away from a seed term.
+NEIGHBOURS = frozenset(
+    "idiom moon moor maroon scam scums slum scud closer lover lower loner loses lose poser losers crown blown flown clowns crash brash thrash tract batch botch ditch hitch pitch witch birch itch butch "
+    "regard regards rewards petard dastard stupor worthies".split()
+)
 QUOTES = frozenset("\"'“”„«»‘’`")
 
 WINDOW = 8
-FUZZY_LENGTH = 6  #: terms of so many letters may be misspelled by one edit
+FUZZY_LENGTH = 4  #: terms of so many letters may be misspelled by one edit
 SAMPLE_PER_CLASS = 2500  #: labelled documents drawn for each label
 SAMPLE_DOC_CHARS = 20_000
 #: A learned term or stem needs so many toxic documents, and this share of all toxic ones in the sample: rare words are toxic by chance.
@@ -53,8 +60,9 @@ EXACT, STEM, FUZZY = 1, 2, 3
 class FuzzyLexicon:
     """Deterministic automaton of all terms within ``edits`` edits, built state by state as words reach it."""
 
-    def __init__(self, terms: list[str], stems: list[str], edits: int = 1):
+    def __init__(self, terms: list[str], stems: list[str], edits: int = 1, words: frozenset[str] = frozenset()):
         self.edits = edits
+        self.words = words  #: words of their own, never taken for misspellings
         self.nodes: list[dict[str, int]] = [{}]
         self.final: list[int] = [0]
         self.longest: list[int] = [0]  #: whether some term below the node is long enough to be misspelled
@@ -84,10 +92,10 @@ class FuzzyLexicon:
         self._id(self._close({(0, 0)}))
 
     def __getstate__(self):
-        return (self.edits, self.nodes, self.final, self.longest)
+        return (self.edits, self.nodes, self.final, self.longest, self.words)
 
     def __setstate__(self, state):
-        self.edits, self.nodes, self.final, self.longest = state
+        self.edits, self.nodes, self.final, self.longest, self.words = state
         self._reset()
 
     def _close(self, pairs: set[tuple[int, int]]) -> frozenset:
@@ -138,6 +146,8 @@ class FuzzyLexicon:
             if at < 0:
                 break
         got = self.verdict[at] if at >= 0 else 0
+        if got == FUZZY and word in self.words:
+            got = 0
         return EXACT if got == EXACT else STEM if stem else got
 
 
@@ -263,24 +273,31 @@ def learn_lexicon(sample: list[tuple[str, int]]) -> tuple[list[str], list[str]]:
             s = longer[0]
         if not any(s.startswith(t) for t in stems):
             stems.append(s)
-    terms = [w for w in terms if not any(w.startswith(t) for t in stems)]
     top = sorted(terms, key=lambda w: (-hit[1][w], w))[:MAX_TERMS]
     return sorted({*top, *SEED_TERMS}), stems[:MAX_TERMS]
 
 
+def lexicon_of(sample: list[tuple[str, int]]) -> FuzzyLexicon:
+    """Lexicon of a sample; words of its clean documents that look like misspellings are words of their own."""
+    terms, stems = learn_lexicon(sample)
+    fuzzy = FuzzyLexicon(terms, stems)
+    clean = {w for text, y in sample if not y for w in _WORD.findall(text.lower())}
+    return FuzzyLexicon(terms, stems, words=frozenset(w for w in clean if fuzzy.match(w) == FUZZY) | NEIGHBOURS)
+
+
 def fit(docs: DataFrame, labels: DataFrame, keep: Column, per_class: int = SAMPLE_PER_CLASS) -> ToxicityModel:
     """Lexicon on one half of the sample, weights on the other half, then the lexicon on all of it: weights are not fitted on memorised words."""
     sample = labelled_sample(docs, labels, keep, per_class)
     if len({y for _, y in sample}) < 2:
-        return ToxicityModel(FuzzyLexicon(SEED_TERMS, []), PRIOR)
+        return ToxicityModel(FuzzyLexicon(SEED_TERMS, [], words=NEIGHBOURS), PRIOR)
     x, y = [], []
     for fold in (0, 1):
-        model = ToxicityModel(FuzzyLexicon(*learn_lexicon([s for i, s in enumerate(sample) if i % 2 == fold])), np.zeros(len(FEATURES) + 1))
+        model = ToxicityModel(lexicon_of([s for i, s in enumerate(sample) if i % 2 == fold]), np.zeros(len(FEATURES) + 1))
         for i, (text, label) in enumerate(sample):
             if i % 2 != fold:
                 x.append(model.features(text))
                 y.append(label)
-    return ToxicityModel(FuzzyLexicon(*learn_lexicon(sample)), fit_logistic(np.array(x), np.array(y, float)))
+    return ToxicityModel(lexicon_of(sample), fit_logistic(np.array(x), np.array(y, float)))
 
 
 def score_documents(docs: DataFrame, model: ToxicityModel) -> DataFrame:
