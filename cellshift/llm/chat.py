@@ -1,15 +1,16 @@
 """Chat formatting: tool calls are linked with their results (native: DataFrame functions only).
 
 Calls and results of a conversation are hash-joined by identifier. Calls are ordered topologically: a call comes after the calls it refers
-to. Where every reference points back in time (the usual case) the turn order already is topological; otherwise keys are raised along
-references in rounds until nothing changes, and references in a circle are marked. Arguments are validated against a schema of names, types and
+to. Where every reference points back in time (the usual case) the turn order already is topological; otherwise calls are settled layer by layer,
+however long the chains are, and references in a circle are marked. Arguments are validated against a schema of names, types and
 required keys by the types of the parsed values, and each linked call is serialised as canonical JSON: keys sorted, no white space, values as
 parsed.
 
 Positions are numbered inside ranges of turns and shifted by the sizes of the ranges before, so a very long conversation is no single task.
 
 Defined cases: of repeated calls (or results) with one identifier the least row stays and the number is kept; a call without a result and a
-result without a call keep a row with their status; null identifiers link with nothing; text that is not JSON makes invalid arguments; empty
+result without a call keep a row with their status; null identifiers link with nothing; arguments that are not JSON, repeat a key or pass the
+size limit of a variant are invalid and serialised as null; rows without a turn come first in their conversation, dealt by a hash of the identifier; empty
 tables give no rows.
 """
 
@@ -20,7 +21,8 @@ from pyspark.sql import functions as F
 
 from .common import cut
 
-MAX_ROUNDS = 100
+PEEL = 4  #: layers of references that one job settles
+NULL_RANGES = 64  #: ranges of calls and results without a turn
 RANGE = 1024  #: turns in a range of positions
 
 # The schema of the call that every user turn makes to the assistant.
@@ -78,9 +80,10 @@ def reply_messages(messages: DataFrame) -> tuple[DataFrame, DataFrame]:
 def topological_keys(nodes: DataFrame) -> DataFrame:
     """``key``, ``depth`` and ``cyclic`` of the nodes (keys, turn, after): sorting by (key, depth) puts every call after those it refers to.
 
-    Only references to calls of the same conversation count. The key starts as the turn and rises to the largest key referred to; the depth
-    counts references among equal keys. Rounds run only while some reference points forward in time.
-    In a circle the depth passes the number of nodes, which marks it and what refers to it (chains of over MAX_ROUNDS / 2 such references too).
+    Only references to calls of the same conversation count. The key of a call is the largest of its turn and the keys it refers to; the depth
+    counts references among equal keys. Where every reference points back in time that is the turn itself. Other conversations are peeled:
+    calls whose references are all settled get their key, until no more can be; PEEL layers to a job, as many jobs as the longest chain asks for.
+    What is left lies on a circle or refers to one: it is marked and keeps its turn.
     """
     base = nodes.withColumn("key", F.coalesce("turn", F.lit(-1).cast("long")))
     edges = base.select(*KEYS, "key", F.explode("after").alias("_dep"))
@@ -89,23 +92,29 @@ def topological_keys(nodes: DataFrame) -> DataFrame:
     state = base.select(*KEYS, "key", F.lit(0).alias("depth"), F.lit(False).alias("cyclic"), "after")
     if late.limit(1).count() == 0:
         return state.drop("after")
-    # only conversations with such a reference go through the rounds; a chain of references there has no more links than nodes
+    # only conversations with such a reference are peeled
     troubled = cut(late.select("_c", "_n").distinct())
     calm = state.join(troubled, ["_c", "_n"], "left_anti").drop("after")
-    state = cut(state.join(troubled, ["_c", "_n"], "left_semi"))
-    longest = state.groupBy("_c", "_n").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
-    deepest = min(MAX_ROUNDS // 2, longest)
-    for _ in range(2 * deepest + 2):
-        deps = state.select(*KEYS, F.explode("after").alias("_dep"))
-        known = state.select("_c", "_n", F.col("_i").alias("_dep"), F.col("key").alias("_k"), F.col("depth").alias("_p"))
-        top = deps.join(known, ["_c", "_n", "_dep"]).groupBy(*KEYS).agg(F.max(F.struct("_k", "_p")).alias("top"))
-        wait = F.when(F.col("top._k") >= F.col("key"), F.struct(F.col("top._k").alias("key"), (F.col("top._p") + 1).alias("depth")))
-        moved = F.coalesce((wait["key"] > F.col("key")) | (wait["depth"] > F.col("depth")), F.lit(False))
-        joined = state.join(top, KEYS, "left").withColumn("_moved", moved)
-        state = cut(joined.select(*KEYS, F.when(F.col("_moved"), wait["key"]).otherwise(F.col("key")).alias("key"), F.when(F.col("_moved"), wait["depth"]).otherwise(F.col("depth")).alias("depth"), F.col("_moved").alias("moved"), "after"))
-        if state.filter("moved").limit(1).count() == 0:
-            return calm.unionByName(state.select(*KEYS, "key", "depth", F.lit(False).alias("cyclic")))
-    return calm.unionByName(state.select(*KEYS, "key", "depth", (F.col("depth") >= deepest).alias("cyclic")))
+    own = base.join(troubled, ["_c", "_n"], "left_semi")
+    links = cut(own.select(*KEYS, F.explode("after").alias("_dep")).join(own.select("_c", "_n", F.col("_i").alias("_dep")), ["_c", "_n", "_dep"], "left_semi").distinct())
+    counts = links.groupBy(*KEYS).agg(F.count("*").alias("waits"))
+    # depth is null until a call is settled
+    state = cut(own.join(counts, KEYS, "left").select(*KEYS, "key", F.coalesce("waits", F.lit(0)).alias("waits"), F.when(F.col("waits").isNull(), 0).alias("depth")))
+    settled = -1
+    while True:
+        for _ in range(PEEL):
+            done = state.filter("depth is not null").select("_c", "_n", F.col("_i").alias("_dep"), F.col("key").alias("_k"), F.col("depth").alias("_p"))
+            top = links.join(done, ["_c", "_n", "_dep"]).groupBy(*KEYS).agg(F.count("*").alias("_met"), F.max(F.struct("_k", "_p")).alias("top"))
+            ready = F.col("depth").isNull() & (F.col("_met") == F.col("waits"))
+            key = F.when(ready, F.greatest("key", "top._k")).otherwise(F.col("key"))
+            depth = F.when(ready, F.when(F.col("top._k") >= F.col("key"), F.col("top._p") + 1).otherwise(0)).otherwise(F.col("depth"))
+            state = state.join(top, KEYS, "left").select(*KEYS, key.alias("key"), "waits", depth.alias("depth"))
+        state = cut(state)
+        now = state.filter("depth is not null").count()
+        if now == settled:
+            break
+        settled = now
+    return calm.unionByName(state.select(*KEYS, "key", F.coalesce("depth", F.lit(0)).alias("depth"), F.col("depth").isNull().alias("cyclic")))
 
 
 def _keyed(rows: DataFrame, side: str) -> DataFrame:
@@ -155,7 +164,8 @@ def _string(c: Column) -> Column:
 def positions(rows: DataFrame) -> DataFrame:
     """0-based ``position`` of each row in its conversation by (_key, _depth, turn, id)."""
     group = ["_c", "_n"]
-    ranged = rows.withColumn("_range", F.floor(F.col("_key") / RANGE))
+    untimed = -1 - F.pmod(F.xxhash64("_i"), F.lit(NULL_RANGES))
+    ranged = rows.withColumn("_range", F.when(F.col("_key") < 0, untimed).otherwise(F.floor(F.col("_key") / RANGE)))
     counts = ranged.groupBy(*group, "_range").agg(F.count("*").alias("_m"))
     before = Window.partitionBy(*group).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.withColumn("_off", F.coalesce(F.sum("_m").over(before), F.lit(0))).drop("_m")

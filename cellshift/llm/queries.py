@@ -35,8 +35,10 @@ def op4_html_wrapper(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_tool_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
-    calls, results = chat.reply_messages(table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text"))
-    linked = chat.link(calls, results)
+    messages = table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text")
+    # tool calls where assistants send them, and plain turns as calls of ``reply``
+    (calls, results), (asked, told) = chat.reply_messages(messages), chat.tool_messages(messages)
+    linked = chat.link(calls.unionByName(asked), results.unionByName(told))
     return linked.select("conv_id", "call_id", "call_turn", "result_turn", "status", "valid", "cyclic", "position", "repeats", F.md5(F.col("json").cast("binary")).alias("json_md5"), F.length("json").cast("long").alias("json_chars"))
 
 
