@@ -1,42 +1,46 @@
 """Quality rules by distribution divergence: each document's character-class and common-word histograms are compared with language references.
 
-The references are exact sums over the whole corpus, one pair of histograms per value of ``lang``; the distance is Jensen-Shannon's (square
-root of the divergence in bits, 0 to 1) to the nearest reference. A document is dropped if a base rule fails or if a distance passes its
-limit; distances count only above a minimum length, since short texts have noisy histograms.
-
-Base rules: fewer than 20 words, or words in repeated 8-word windows above 30 % of all.
-
-Defined cases: null text is empty (0 words, base_failed); a null lang joins the reference named ''; an empty table gives no rows.
+1. Common words: of each value of ``lang`` the COMMON words that most documents of it hold, by exact counts over the whole corpus.
+2. References: sums of the histograms over all documents that pass the base rules and the length guard, one pair for each language that has
+   REF_WORDS words of them; junk does not shape what it is measured by.
+3. The distance is Jensen-Shannon's (square root of the divergence in bits, 0 to 1) to the nearest reference, for classes and words apart.
+4. Limits come from the corpus as well: documents of like length (a doubling of words is a band) have like noise, and a distance is far where it
+   lies more than FENCE interquartile ranges above the third quartile of its band (an outer fence). Bands of fewer than BAND_DOCS documents take the
+   limit of the next shorter one that has more.
+
+A document is dropped if a base rule fails (fewer than 20 words, or words in repeated 8-word windows above 30 % of all) or a distance is far; below
+GUARD_WORDS words no distance counts.
+
+Defined cases: null text is empty (0 words, base_failed); a null lang joins the reference named ''; without any reference or limit the base
+rules alone speak; ties of references go to the first name; repeated rows get equal verdicts; extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import short_batches
+from .common import cut, short_batches
 
-# Frequent function words of four languages.
-COMMON_WORDS = {
-    "en": "the of and to a in is that for it as was with be by on not he i this are or his from at which but have an had they you were their one all we can her has there been if more when will would who so no".split(),
-    "fr": "de la le et les des en un du une que est pour qui dans a par plus pas au sur ne se ce il sont la avec ou son aux cette mais comme on sa ses elle leur nous vous".split(),
-    "de": "der die und in den von zu das mit sich des auf ist im dem nicht ein eine als auch es an werden aus er hat dass sie nach wird bei einer um am sind noch wie einem".split(),
-    "es": "de la que el en y a los se del las un por con no una su para es al lo como pero sus le ha me si sin sobre este ya entre cuando todo esta ser son dos".split(),
-}
 SYMBOLS = b"#*$%&|<>"
 WINDOW = 8
 MIN_WORDS = 20
 MAX_REPEAT_PERCENT = 30
-#: The method's own verdict: no distance counts below so many words; above, the limit of a distance is floor + slope / sqrt(words),
-#: as the distance of a sample to its own source shrinks with the root of its size.
-GUARD_WORDS = 50
-CLASS_LIMIT, WORD_LIMIT = (0.12, 1.2), (0.08, 3.0)
-#: References are kept for so many languages at most; rarer ones are measured against the kept ones.
-MAX_LANGUAGES = 256
+GUARD_WORDS = 50  #: no distance counts for a shorter document
+COMMON = 100  #: common words of a language
+VOCABULARY = 20_000  #: common words of all languages together, shared equally where languages are many
+WORD_LETTERS = 15  #: a common word is no longer
+REF_WORDS = 2_000  #: words that make a reference
+BAND_DOCS = 50
+FENCE = 4.0  #: interquartile ranges beyond the third quartile; three are usual, four reject half as many labelled clean documents
+LEAST_LIMIT = 0.05  #: no limit is tighter
+LEAST_SPREAD = 0.1  #: a range counts as this share of the third quartile at least, as documents may be all alike
 
 CLASSES = ("lower", "upper", "digit", "space", "stop", "symbol", "other_ascii", "beyond_ascii")
 
@@ -54,23 +58,19 @@ def _class_table() -> np.ndarray:
 
 
 _CLASS_OF = _class_table()
-_VOCAB = sorted({w for ws in COMMON_WORDS.values() for w in ws})
+N_CLASS = len(CLASSES)
 
 
-def _word_index() -> dict[bytes, int]:
+def word_index(vocabulary: list[str]) -> dict[bytes, int]:
     """Token forms, as they stand in texts, of each common word; slot 0 is every other word."""
-    index = {}
-    for i, w in enumerate(_VOCAB, 1):
+    index: dict[bytes, int] = {}
+    for i, w in enumerate(vocabulary, 1):
         for form in (w, w.capitalize(), w.upper()):
             for tail in ("", ",", ".", ";", ":", "!", "?"):
                 index.setdefault((form + tail).encode(), i)
     return index
 
 
-_INDEX = _word_index()
-N_CLASS, N_WORD = len(CLASSES), len(_VOCAB) + 1
-
-
 def repeat_words(words: list[bytes]) -> int:
     """Words that lie in an 8-word window found twice or more (the first included)."""
     n = len(words)
@@ -104,10 +104,14 @@ def dup_lines(raw: bytes) -> int:
     return len(lines) - len(set(lines))
 
 
-def histograms(raw: bytes, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+def histograms(raw: bytes, words: list[bytes], index: dict[bytes, int], size: int) -> tuple[np.ndarray, np.ndarray]:
     by_byte = np.bincount(np.frombuffer(raw, np.uint8), minlength=256)
-    found = np.fromiter(map(_INDEX.get, words, (0,) * len(words)), np.int64, len(words))
-    return by_byte @ _CLASS_OF, np.bincount(found, minlength=N_WORD).astype(float)
+    found = np.fromiter(map(index.get, words, (0,) * len(words)), np.int64, len(words))
+    return by_byte @ _CLASS_OF, np.bincount(found, minlength=size).astype(float)
+
+
+def base_failed(n: int, repeat: int) -> bool:
+    return n < MIN_WORDS or 100 * repeat > MAX_REPEAT_PERCENT * n
 
 
 def js_distance(p: np.ndarray, refs: np.ndarray) -> np.ndarray:
@@ -123,64 +127,119 @@ def js_distance(p: np.ndarray, refs: np.ndarray) -> np.ndarray:
     return np.sqrt(np.clip((a + b) / 2, 0, 1))
 
 
-def language_references(docs: DataFrame) -> dict[str, tuple[np.ndarray, np.ndarray]]:
-    """Sums of the histograms over all documents, by language; a few hundred numbers per language reach the driver."""
+@dataclass
+class References:
+    """Vocabulary of common words, and normalised histograms of classes and words, one row a language."""
+
+    vocabulary: list[str]
+    names: list[str]
+    classes: np.ndarray
+    words: np.ndarray
+    index: dict[bytes, int] = field(init=False, repr=False)
+
+    def __post_init__(self):
+        self.index = word_index(self.vocabulary)
+
+
+def common_words(docs: DataFrame) -> list[str]:
+    """Words held by most documents of each language, all languages together in one sorted list."""
+    langs = docs.select(F.coalesce("lang", F.lit("")).alias("lang")).distinct().count()
+    each = max(1, min(COMMON, VOCABULARY // max(1, langs)))
+    word = F.array_distinct(F.split(F.lower("text"), r"[^\p{L}]+"))
+    held = docs.select(F.coalesce("lang", F.lit("")).alias("lang"), F.explode(F.filter(word, lambda w: F.length(w).between(1, WORD_LETTERS))).alias("word"))
+    counts = held.groupBy("lang", "word").agg(F.count("*").alias("n"))
+    top = counts.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))).filter(F.col("r") <= each)
+    return sorted({r["word"] for r in top.select("word").distinct().collect()})
+
+
+def language_references(docs: DataFrame) -> References:
+    """References from all documents that pass the base rules; a few hundred numbers per language reach the driver."""
     short_batches(docs.sparkSession)
+    vocabulary = common_words(docs)
+    index = docs.sparkSession.sparkContext.broadcast(word_index(vocabulary))
+    size = len(vocabulary) + 1
 
     def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: dict[str, np.ndarray] = {}
         for b in batches:
             for lang, raw in zip(b.column(0).to_pylist(), b.column(1).cast(pa.large_binary()).to_pylist()):
-                raw = raw or b""
-                c, w = histograms(raw, raw.split())
-                v = np.concatenate([c, w])
-                total[lang or ""] = total[lang or ""] + v if (lang or "") in total else v
+                words = (raw or b"").split()
+                if len(words) >= GUARD_WORDS and not base_failed(len(words), repeat_words(words)):
+                    v = np.concatenate(histograms(raw, words, index.value, size))
+                    total[lang or ""] = total[lang or ""] + v if (lang or "") in total else v
         for lang, v in total.items():
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(v)), pa.array(range(len(v)), pa.int32()), pa.array(v.astype(np.int64))], ["lang", "slot", "n"])
 
     parts = docs.select("lang", "text").mapInArrow(sums, "lang string, slot int, n long").groupBy("lang", "slot").agg(F.sum("n").alias("n"))
-    wide = parts.groupBy("lang").agg(F.sort_array(F.collect_list(F.struct("slot", "n"))).alias("v"), F.sum("n").alias("size")).orderBy(F.desc("size"), "lang").limit(MAX_LANGUAGES)
-    refs = {}
-    for row in wide.collect():
-        v = np.zeros(N_CLASS + N_WORD)
-        for slot, n in row["v"]:
-            v[slot] = n
-        refs[row["lang"]] = (v[:N_CLASS], v[N_CLASS:])
-    return refs
+    enough = F.sum(F.when(F.col("slot") >= N_CLASS, F.col("n"))) >= REF_WORDS
+    wide = parts.groupBy("lang").agg(F.sort_array(F.collect_list(F.struct("slot", "n"))).alias("v"), enough.alias("enough")).filter("enough")
+    found = {r["lang"]: np.array([n for _, n in r["v"]], float) for r in wide.collect()}
+    names = sorted(k for k, v in found.items() if v[:N_CLASS].sum())
+    share = lambda v: v / v.sum()
+    stack = lambda rows, n: np.array(rows).reshape(len(names), n)
+    return References(vocabulary, names, stack([share(found[k][:N_CLASS]) for k in names], N_CLASS), stack([share(found[k][N_CLASS:]) for k in names], size))
 
 
-SCHEMA = (
-    "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, "
-    "class_distance double, word_distance double, nearest_lang string"
-)
+MEASURES = "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, class_distance double, word_distance double, nearest_lang string"
 
 
-def quality_rules(docs: DataFrame, refs: dict | None = None, class_limit: tuple[float, float] = CLASS_LIMIT, word_limit: tuple[float, float] = WORD_LIMIT) -> DataFrame:
-    """One row per document with the base measures, the two distances and the verdict."""
-    short_batches(docs.sparkSession)
-    refs = language_references(docs) if refs is None else refs
-    names = [k for k, (c, w) in refs.items() if c.sum() and w.sum()]
-    norm = lambda i, n: np.array([refs[k][i] / refs[k][i].sum() for k in names]).reshape(len(names), n)
-    class_refs, word_refs = norm(0, N_CLASS), norm(1, N_WORD)
+def measures(docs: DataFrame, refs: References) -> DataFrame:
+    """Base measures of every document and its distances (null below the guard or without references)."""
+    spark = docs.sparkSession
+    short_batches(spark)
+    shared = spark.sparkContext.broadcast(refs)
 
-    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        r = shared.value
+        size = len(r.vocabulary) + 1
         for b in batches:
-            cols: list[list] = [[] for _ in range(11)]
+            rows = []
             for doc_id, raw in zip(b.column(0).to_pylist(), b.column(1).cast(pa.large_binary()).to_pylist()):
                 raw = raw or b""
                 words = raw.split()
-                n = len(words)
-                repeat = repeat_words(words)
-                c, w = histograms(raw, words)
-                failed = n < MIN_WORDS or 100 * repeat > MAX_REPEAT_PERCENT * n
-                dc, dw = js_distance(c, class_refs), js_distance(w, word_refs)
-                near = int(np.argmin(dc + dw))
-                far = n >= GUARD_WORDS and any(d.min() > floor + slope / n**0.5 for d, (floor, slope) in ((dc, class_limit), (dw, word_limit)))
+                n, repeat = len(words), repeat_words(words)
+                c, w = histograms(raw, words, r.index, size)
+                dc = dw = near = None
+                if n >= GUARD_WORDS and r.names:
+                    by_class, by_word = js_distance(c, r.classes), js_distance(w, r.words)
+                    dc, dw, near = float(by_class.min()), float(by_word.min()), r.names[int(np.argmin(by_class + by_word))]
                 continuation = len(raw) - len(raw.translate(None, bytes(range(0x80, 0xC0))))
-                row = (doc_id, n, len(raw) - continuation - int(c[3]), int(c[5]), dup_lines(raw), repeat, failed, not failed and not far, float(dc.min()), float(dw.min()), names[near] if names else None)
-                for col, x in zip(cols, row):
-                    col.append(x)
-            kinds = [pa.int64()] * 6 + [pa.bool_()] * 2 + [pa.float64()] * 2 + [pa.string()]
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, kinds)], [x.split()[0] for x in SCHEMA.split(", ")])
+                rows.append((doc_id, n, len(raw) - continuation - int(c[3]), int(c[5]), dup_lines(raw), repeat, base_failed(n, repeat), dc, dw, near))
+            kinds = [pa.int64()] * 6 + [pa.bool_()] + [pa.float64()] * 2 + [pa.string()]
+            cols = list(zip(*rows)) or [()] * len(kinds)
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(cols, kinds)], [x.split()[0] for x in MEASURES.split(", ")])
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(measure, MEASURES)
+
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(judge, SCHEMA)
+def band_of(words):
+    """Length band of a column of word counts: doublings."""
+    return F.floor(F.log2(F.greatest(words, F.lit(1)))).cast("int")
+
+
+def distance_limits(measured: DataFrame) -> dict[int, tuple[float, float]]:
+    """(class, word) limits of each length band, from the quartiles of the documents that pass the base rules."""
+    rows = measured.filter(~F.col("base_failed") & F.col("class_distance").isNotNull())
+    quartiles = [F.percentile_approx(c, [0.25, 0.75], 10_000).alias(c) for c in ("class_distance", "word_distance")]
+    found = rows.groupBy(band_of(F.col("n_words")).alias("band")).agg(F.count("*").alias("n"), *quartiles).orderBy("band").collect()
+    out: dict[int, tuple[float, float]] = {}
+    last = None
+    for r in found:
+        if r["n"] >= BAND_DOCS:
+            last = tuple(max(LEAST_LIMIT, hi + FENCE * max(hi - lo, LEAST_SPREAD * hi)) for lo, hi in (r["class_distance"], r["word_distance"]))
+        if last:
+            out[r["band"]] = last
+    return out
+
+
+def quality_rules(docs: DataFrame, refs: References | None = None, limits: dict[int, tuple[float, float]] | None = None) -> DataFrame:
+    """One row per document with the base measures, the two distances and the verdict."""
+    refs = language_references(docs) if refs is None else refs
+    measured = cut(measures(docs, refs))
+    limits = distance_limits(measured) if limits is None else limits
+    far = F.lit(False)
+    for band, (by_class, by_word) in limits.items():
+        beyond = (F.col("class_distance") > by_class) | (F.col("word_distance") > by_word)
+        far = F.when(band_of(F.col("n_words")) == band, F.coalesce(beyond, F.lit(False))).otherwise(far)
+    first = [c.split()[0] for c in MEASURES.split(", ")]
+    return measured.select(*first[:7], (~F.col("base_failed") & ~far).alias("kept"), *first[7:])
