@@ -2,7 +2,9 @@
 
 Tokens are lower-cased words without ASCII punctuation. Windows of SEED tokens of the test items are hashed; a document joins the items with
 which it shares a seed. For each such pair the longest matches that do not overlap, in the item nor in the document, are marked one after
-another (Karp-Rabin window hashes propose, token comparison decides), down to MIN_TILE tokens. An item whose marked share reaches COVERAGE
+another, down to MIN_TILE tokens: bisection finds the longest length at which some free window of the item occurs free in the document (Karp-Rabin
+hashes of all windows by prefix sums propose, token comparison decides), and all tiles of that length are marked before the next is sought. Work and
+memory follow the lengths of item and document, also where tokens repeat. An item whose marked share reaches COVERAGE
 contaminates the document; as tiles may stand in any order, reordered passages are caught.
 
 The test items are a query set: they are read in blocks of at most BLOCK_CHARS characters, each block is broadcast and meets every
@@ -14,7 +16,6 @@ rows are each reported; without items or documents the result is empty.
 
 from __future__ import annotations
 
-import heapq
 import math
 import string
 from collections.abc import Iterator
@@ -52,50 +53,100 @@ def window_hashes(ids: np.ndarray, size: int) -> np.ndarray:
     return roll
 
 
-def common_runs(p: np.ndarray, t: np.ndarray, size: int) -> list[tuple[int, int, int]]:
-    """Maximal common substrings (length, start in p, start in t) of at least ``size`` ids; ids below 0 match nothing."""
-    hp, ht = window_hashes(p, size), window_hashes(t, size)
-    if not len(hp) or not len(ht):
-        return []
-    order = np.argsort(hp, kind="stable")
-    lo, hi = np.searchsorted(hp[order], ht, "left"), np.searchsorted(hp[order], ht, "right")
-    at = np.flatnonzero(hi > lo)
-    if not len(at):
-        return []
-    many = hi[at] - lo[at]
-    j = np.repeat(at, many)
-    i = order[np.repeat(lo[at], many) + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)]
-    same = np.ones(len(i), bool)
-    for k in range(size):
-        same &= (p[i + k] == t[j + k]) & (p[i + k] >= 0)
-    i, j = i[same], j[same]
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of the base and of its inverse (modulo 2^64)."""
+    out = []
+    for x in (int(_BASE), pow(int(_BASE), -1, 1 << 64)):
+        p = np.full(n + 1, x, np.uint64)
+        p[0] = 1
+        out.append(np.multiply.accumulate(p))
+    return out[0], out[1]
+
+
+class _Side:
+    """Ids of an item or a document with hashes of all windows of any size in constant time each; marked ids belong to no window."""
+
+    def __init__(self, ids: np.ndarray):
+        self.ids = ids
+        self.power, self.back = _powers(len(ids))
+        with np.errstate(over="ignore"):
+            self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum((ids + 2).astype(np.uint64) * self.back[: len(ids)], dtype=np.uint64)])
+        self.used = ids < 0  # ids below 0 match nothing
+        self._count()
+
+    def _count(self) -> None:
+        self.taken = np.concatenate([[0], np.cumsum(self.used)])
+
+    def windows(self, size: int) -> tuple[np.ndarray, np.ndarray]:
+        """Starts and hashes of the free windows of ``size`` ids."""
+        at = np.flatnonzero(self.taken[size:] == self.taken[: len(self.taken) - size]) if size <= len(self.ids) else np.zeros(0, np.int64)
+        with np.errstate(over="ignore"):
+            return at, (self.sums[at + size] - self.sums[at]) * self.power[at]
+
+    def mark(self, tiles: list[tuple[int, int]]) -> None:
+        for start, size in tiles:
+            self.used[start : start + size] = True
+        self._count()
+
+
+def _tiles_of(p: _Side, t: _Side, size: int) -> list[tuple[int, int, int]]:
+    """Tiles of exactly ``size`` ids, by their place in the item, each with the first free equal window of the document."""
+    i, hp = p.windows(size)
+    j, ht = t.windows(size)
+    hold = np.isin(hp, ht)
+    i, hp = i[hold], hp[hold]
     if not len(i):
         return []
-    order = np.lexsort((j, j - i))
-    i, j = i[order], j[order]
-    new = np.concatenate([[True], (j[1:] - i[1:] != j[:-1] - i[:-1]) | (j[1:] != j[:-1] + 1)])
-    start = np.flatnonzero(new)
-    length = np.diff(np.append(start, len(i))) + size - 1
-    return list(zip(length.tolist(), i[start].tolist(), j[start].tolist()))
+    hold = np.isin(ht, hp)
+    j, ht = j[hold], ht[hold]
+    order = np.argsort(ht, kind="stable")
+    j, ht = j[order], ht[order]
+    first = np.searchsorted(ht, hp, "left")
+    last = np.searchsorted(ht, hp, "right")
+    following = {int(k): int(k) for k in np.unique(first)}  # next window of the document to try, for each hash
+    free_p, free_t = 0, np.zeros(len(t.ids) + 1, bool)
+    out = []
+    for a, lo, hi in zip(i.tolist(), first.tolist(), last.tolist()):
+        if a < free_p:
+            continue
+        at = following[lo]
+        while at < hi:
+            b = int(j[at])
+            if free_t[b] or free_t[b + size - 1]:  # tiles of one length overlap only where an end is taken
+                at += 1
+            elif (p.ids[a : a + size] == t.ids[b : b + size]).all():
+                out.append((size, a, b))
+                free_p = a + size
+                free_t[b : b + size] = True
+                at += 1
+                break
+            else:
+                break  # windows of one hash that differ: the pair is left to a shorter length
+        following[lo] = at
+    return out
 
 
 def greedy_tiles(p: np.ndarray, t: np.ndarray, size: int) -> list[tuple[int, int, int]]:
-    """Tiles (length, start in p, start in t): always the longest match free on both sides, ties by position."""
-    heap = [(-n, i, j) for n, i, j in common_runs(p, t, size)]
-    heapq.heapify(heap)
-    used_p, used_t = np.zeros(len(p), bool), np.zeros(len(t), bool)
+    """Tiles (length, start in p, start in t) of at least ``size`` ids: always the longest match free on both sides, ties by position."""
+    left, right = _Side(p), _Side(t)
+
+    def common(n: int) -> bool:
+        return bool(np.isin(left.windows(n)[1], right.windows(n)[1]).any())
+
     tiles = []
-    while heap:
-        n, i, j = heapq.heappop(heap)
-        taken = used_p[i : i - n] | used_t[j : j - n]
-        if not taken.any():
-            used_p[i : i - n] = used_t[j : j - n] = True
-            tiles.append((-n, i, j))
-            continue
-        edge = np.flatnonzero(np.diff(np.concatenate([[True], taken, [True]]).astype(np.int8)))
-        for a, b in zip(edge[::2].tolist(), edge[1::2].tolist()):
-            if b - a >= size:
-                heapq.heappush(heap, (a - b, i + a, j + a))
+    longest = min(len(p), len(t))
+    while longest >= size and common(size):
+        low, high = size, longest
+        while low < high:
+            mid = (low + high + 1) // 2
+            low, high = (mid, high) if common(mid) else (low, mid - 1)
+        found = _tiles_of(left, right, low)
+        tiles += found
+        left.mark([(i, n) for n, i, _ in found])
+        right.mark([(j, n) for n, _, j in found])
+        longest = low if found else low - 1
+        if not found and low == size:
+            break
     return tiles
 
 
