@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 #: Rows handed to Python at once; texts may be long, so batches are short.
 ARROW_ROWS = 256
+ARROW_BYTES = 16 << 20
 
 #: White space of the word definition used by every operator: space and \t \n \v \f \r.
 WORD = "[^\\x20\\x09-\\x0D]+"
@@ -21,19 +22,31 @@ def table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
 
 
 def short_batches(spark: SparkSession) -> None:
-    """Bound the memory of a Python worker: at most ARROW_ROWS rows of text in a batch (a runtime setting of the session)."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    now = int(spark.conf.get(key))
-    if now <= 0 or now > ARROW_ROWS:
-        spark.conf.set(key, str(ARROW_ROWS))
+    """Bound the memory of a Python worker: at most ARROW_ROWS rows and ARROW_BYTES bytes of text in a batch.
+
+    These are runtime settings of the session, read when a plan runs; they are only ever lowered.
+    """
+    for key, limit in (("spark.sql.execution.arrow.maxRecordsPerBatch", ARROW_ROWS), ("spark.sql.execution.arrow.maxBytesPerBatch", ARROW_BYTES)):
+        now = spark.conf.get(key, None)
+        try:
+            value = int(now) if now is not None else 0
+        except ValueError:  # a size with a unit
+            value = 0
+        if value <= 0 or value > limit:
+            spark.conf.set(key, str(limit))
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The checkpoint folder of the session. Only where it names none (tests) a temporary one is set."""
+    """The checkpoint folder of the session. A temporary one is made only for a local master (tests): on a cluster every executor would write
+    it to its own disk, so there it is an error."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         folder = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints"))
+        if not folder:
+            if not sc.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+            folder = tempfile.mkdtemp(prefix="checkpoints")
+        sc.setCheckpointDir(folder)
     return sc.getCheckpointDir()
 
 
@@ -48,6 +61,18 @@ def cut(df: DataFrame) -> DataFrame:
     return spark.read.parquet(path)
 
 
+def copies(df: DataFrame, block: int = 1 << 16) -> DataFrame:
+    """Rows of a narrow ``df`` with ``_copy``, which tells equal rows apart (0, 1, ...): the same on every run, and no task holds all copies of a row."""
+    cols = df.columns
+    counted = df.groupBy(*cols).agg(F.count("*").alias("_n"))
+    blocks = counted.withColumn("_b", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("_n") - 1) / block).cast("long"))))
+    # blocks of a much repeated row go to different tasks
+    spread = blocks.filter(F.col("_n") > block).repartition(*cols, "_b").unionByName(blocks.filter(F.col("_n") <= block))
+    last = F.least(F.lit(block), F.col("_n") - F.col("_b") * block) - 1
+    single = spread.select(*cols, "_b", F.explode(F.sequence(F.lit(0).cast("long"), last.cast("long"))).alias("_i"))
+    return single.select(*cols, (F.col("_b") * block + F.col("_i")).alias("_copy"))
+
+
 def ranked(df: DataFrame, group: list[str], key: Column, tie: list[Column], chunks: int, name: str) -> DataFrame:
     """0-based gapless position of each row in its group, in the order of a hash ``key``, without one task per group.
 

@@ -5,7 +5,8 @@ with its count, sum and largest length. Dynamic programming over the cells choos
 text is padded to its bucket's boundary. Inside a bucket, texts in hash order fill batches of a token budget: ``budget // boundary`` rows each,
 one at least.
 
-A hot bucket is numbered in hash chunks, so no bucket meets in one task.
+A hot bucket is numbered in hash chunks, so no bucket meets in one task; rows of one id and length are told apart by their number first, so an id
+that repeats (or is null) a thousand million times spreads as well.
 
 Defined cases: null, empty and wordless texts have length 0 and are packed like others; texts longer than the budget get a batch of their own;
 null and repeated ids are numbered like others; an empty table gives no rows.
@@ -19,7 +20,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, cut, ranked
+from .common import WORD, copies, cut, ranked
 
 BUCKETS = 12
 TOKEN_BUDGET = 16_384
@@ -84,7 +85,7 @@ def padding_of(cells: list[tuple[int, int, int]], edges: list[int]) -> int:
 def pack(docs: DataFrame, buckets: int = BUCKETS, budget: int = TOKEN_BUDGET, length: Column | None = None) -> DataFrame:
     """``doc_id, n_tokens, bucket, pad_to, batch, slot, padding``: where each text goes and what it wastes there."""
     narrow = docs.select(F.col("doc_id").cast("long"), (text_length(F.col("text")) if length is None else length).alias("n_tokens"))
-    lengths = cut(narrow)
+    lengths = cut(copies(narrow))
     cells = histogram(lengths)
     edges = optimal_boundaries(cells, buckets) or [0]
     chunks = max(64, math.ceil(sum(c[1] for c in cells) / CHUNK_ROWS))
@@ -94,6 +95,6 @@ def pack(docs: DataFrame, buckets: int = BUCKETS, budget: int = TOKEN_BUDGET, le
         place = F.when(F.col("n_tokens") <= edges[k], k).otherwise(place)
         pad = F.when(F.col("n_tokens") <= edges[k], edges[k]).otherwise(pad)
     placed = lengths.withColumn("bucket", place.cast("int")).withColumn("pad_to", pad.cast("long"))
-    numbered = ranked(placed, ["bucket"], F.xxhash64("doc_id", "n_tokens"), [F.col("doc_id"), F.col("n_tokens")], chunks, "_at")
+    numbered = ranked(placed, ["bucket"], F.xxhash64("doc_id", "n_tokens", "_copy"), [F.col("doc_id"), F.col("n_tokens"), F.col("_copy")], chunks, "_at")
     rows = F.greatest(F.lit(1), F.floor(F.lit(budget) / F.greatest(F.col("pad_to"), F.lit(1)))).cast("long")
     return numbered.select("doc_id", "n_tokens", "bucket", "pad_to", F.floor(F.col("_at") / rows).cast("long").alias("batch"), F.pmod(F.col("_at"), rows).cast("int").alias("slot"), (F.col("pad_to") - F.col("n_tokens")).alias("padding"))

@@ -5,8 +5,8 @@ and one more shard takes rows only into itself), and inside the shard one of ``m
 each bucket, puts it into a canonical order and applies Spark's ``shuffle`` (an in-memory Fisher-Yates with a fixed seed). Slots run
 gapless through the buckets of a shard.
 
-Defined cases: null text counts as empty; a null id hashes as a constant, so such rows share one shard; repeated ids share a shard and
-bucket and get different slots; an empty table gives no rows.
+Defined cases: null text counts as empty; a null id hashes as a constant, so such rows share one shard; repeated ids share a shard, are spread
+over its buckets and get different slots; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -16,6 +16,8 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import copies
+
 OVERHEAD = 16  #: bytes counted for a record besides its text
 SHARDS = 40
 BUCKET_BYTES = 32 << 20  #: target size of a bucket that one task holds in memory
@@ -32,36 +34,48 @@ def record_size(text: Column) -> Column:
     return F.coalesce(F.octet_length(text), F.lit(0)).cast("long") + OVERHEAD
 
 
-def buckets_per_shard(docs: DataFrame, shards: int, bucket_bytes: int = BUCKET_BYTES) -> int:
-    """From one aggregate over the corpus: enough buckets that an average one stays under ``bucket_bytes``."""
-    total = docs.agg(F.sum(record_size(F.col("text"))).alias("b")).first()["b"] or 0
-    return max(1, math.ceil(total / (shards * bucket_bytes)))
+def buckets_per_shard(docs: DataFrame, shards: int, bucket_bytes: int = BUCKET_BYTES, seed: int = SEED) -> list[int]:
+    """From one aggregate over the corpus: for each shard enough buckets that an average one stays under ``bucket_bytes``, in a hot shard too."""
+    found = docs.groupBy(rendezvous(F.col("doc_id"), shards, seed).alias("shard")).agg(F.sum(record_size(F.col("text"))).alias("b")).collect()
+    size = {r["shard"]: r["b"] for r in found}
+    return [max(1, math.ceil(size.get(i, 0) / bucket_bytes)) for i in range(shards)]
+
+
+def external_shuffle(docs: DataFrame, shards: int = SHARDS, bucket_bytes: int = BUCKET_BYTES, seed: int = SEED, buckets: int | None = None, more: bool = True) -> DataFrame:
+    """``doc_id``, ``size`` and ``text_crc32`` of every record with ``shard``, ``bucket``, ``slot`` (gapless per shard) and ``grown_shard``.
+
+    Records that repeat an id share its shard but not its bucket: equal ones are numbered, and the number is part of the bucket's hash.
+    """
+    m = [buckets] * shards if buckets else buckets_per_shard(docs, shards, bucket_bytes, seed)
+    narrow = docs.select("doc_id", record_size(F.col("text")).alias("size"), F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32"))
+    return shuffled(copies(narrow), ["doc_id", "size", "text_crc32"], m, shards, seed, more)
 
 
-def external_shuffle(docs: DataFrame, shards: int = SHARDS, bucket_bytes: int = BUCKET_BYTES, seed: int = SEED, payload: list[Column] | None = None, buckets: int | None = None, more: bool = True) -> DataFrame:
-    """``payload`` columns of every record with ``shard``, ``bucket``, ``slot`` (gapless per shard) and ``grown_shard``."""
-    m = buckets or buckets_per_shard(docs, shards, bucket_bytes)
-    payload = payload or [F.col("doc_id"), record_size(F.col("text")).alias("size"), F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32")]
+def shuffled(records: DataFrame, payload: list[str], m: list[int], shards: int, seed: int, more: bool) -> DataFrame:
+    """Both passes over records that are told apart by their ``payload`` (which starts with the id) and ``_copy``."""
     key = F.col("doc_id")
-    place = docs.withColumn("_shard", rendezvous(key, shards, seed)).withColumn("_bucket", F.pmod(F.xxhash64(key, F.lit(seed + 1)), F.lit(m)).cast("int"))
+    own = F.xxhash64(*[c for c in payload if c != "text"], "_copy", F.lit(seed + 1))
+    many = F.element_at(F.array(*[F.lit(x) for x in m]), F.col("_shard") + 1)
+    place = records.withColumn("_shard", rendezvous(key, shards, seed)).withColumn("_bucket", F.pmod(own, many).cast("int"))
     grown = F.xxhash64(key, F.lit(shards), F.lit(seed))
     # grown: only the new shard's hash can beat the winner among the old ones
     winner = F.greatest(*[F.xxhash64(key, F.lit(i), F.lit(seed)) for i in range(shards)]) if shards > 1 else F.xxhash64(key, F.lit(0), F.lit(seed))
     grown_shard = F.when(grown > winner, F.lit(shards)).otherwise(F.col("_shard")) if more else F.lit(None).cast("int")
     record = F.struct(*payload, grown_shard.cast("int").alias("grown_shard"))
     # a fixed number of partitions and a fixed order of buckets in each make the draws of the shuffle repeatable, on a retry as well
-    dealt = place.select("_shard", "_bucket", record.alias("_rec")).repartition(shards * m, "_shard", "_bucket")
+    dealt = place.select("_shard", "_bucket", record.alias("_rec")).repartition(sum(m), "_shard", "_bucket")
     gathered = dealt.groupBy("_shard", "_bucket").agg(F.sort_array(F.collect_list("_rec")).alias("_recs")).sortWithinPartitions("_shard", "_bucket")
-    shuffled = gathered.select("_shard", "_bucket", F.shuffle("_recs", F.lit(seed)).alias("_recs"))
+    drawn = gathered.select("_shard", "_bucket", F.shuffle("_recs", F.lit(seed)).alias("_recs"))
     counts = place.groupBy("_shard", "_bucket").agg(F.count("*").alias("_n"))
     before = Window.partitionBy("_shard").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.withColumn("_offset", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
-    out = shuffled.join(offsets, ["_shard", "_bucket"]).select("_shard", "_bucket", "_offset", F.posexplode("_recs").alias("_pos", "_rec"))
+    out = drawn.join(offsets, ["_shard", "_bucket"]).select("_shard", "_bucket", "_offset", F.posexplode("_recs").alias("_pos", "_rec"))
     return out.select("_rec.*", F.col("_shard").cast("int").alias("shard"), F.col("_bucket").alias("bucket"), (F.col("_offset") + F.col("_pos")).cast("long").alias("slot"))
 
 
 def write_shards(docs: DataFrame, path: str, shards: int = SHARDS, bucket_bytes: int = BUCKET_BYTES, seed: int = SEED) -> None:
     """Write whole records: one folder per shard, a task per bucket, rows of a file in slot order."""
-    whole = [F.col("doc_id"), F.col("text"), F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32")]
-    rows = external_shuffle(docs, shards, bucket_bytes, seed, payload=whole, more=False).drop("grown_shard")
+    m = buckets_per_shard(docs, shards, bucket_bytes, seed)
+    whole = docs.select("doc_id", "text", F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32"))
+    rows = shuffled(copies(whole), ["doc_id", "text", "text_crc32"], m, shards, seed, more=False).drop("grown_shard")
     rows.write.mode("overwrite").partitionBy("shard").parquet(path)
