@@ -65,6 +65,17 @@ def test_packing_edges(spark, odd):
     assert len(cells) <= packing.EXACT_LENGTHS + 24 * packing.STEP and sum(c[1] for c in cells) == 200_000 and cells[-1][0] == 199_999 * 50
 
 
+def test_a_repeated_id_spreads(spark):
+    many = spark.range(3000).select(F.lit(None).cast("long").alias("doc_id"), F.lit("a b c").alias("text"))
+    rows = packing.pack(many, budget=30).collect()
+    assert len({(r["batch"], r["slot"]) for r in rows}) == 3000 and max(r["batch"] for r in rows) == 299
+    shards = sharding.external_shuffle(many, shards=4, buckets=5).collect()
+    assert len({r["shard"] for r in shards}) == 1 and len({r["bucket"] for r in shards}) == 5
+    assert sorted(r["slot"] for r in shards) == list(range(3000))
+    sizes = sharding.buckets_per_shard(many, 4, bucket_bytes=3000)
+    assert sorted(sizes) == [1, 1, 1, 21]  # a hot shard has more buckets: 3,000 records of 21 bytes
+
+
 # --- sharding -------------------------------------------------------------------------------------------------------------------------
 
 
@@ -145,9 +156,21 @@ def test_personal_data_of_the_table(spark):
 
 
 def test_boosting_separates_cells():
-    cells = [((k, cue, s, 1, 1, 0, 0, 1), int(cue and s), 50) for k in (4, 5, 8) for cue in (0, 1) for s in (0, 1)]
+    cells = [((k, cue, s, 1, 1, 0, 0), int(cue and s), 50) for k in (4, 5, 8) for cue in (0, 1) for s in (0, 1)]
     model = pii.boost(cells)
     assert all((model.margin_of(x) > 0) == bool(y) for x, y, _ in cells)
+    # thresholds come from the held cells: where the format says nothing there, nothing of the kind is accepted
+    mixed = [((4, 1, 1, 1, 1, 0, 0), 1, 10), ((4, 1, 1, 1, 1, 0, 0), 0, 10), ((5, 1, 1, 1, 1, 0, 0), 1, 10)]
+    told = pii.report(pii.boost(cells, mixed), mixed)
+    assert told["secret"] == (0, 0, 10) and told["key"] == (10, 10, 10)
+
+
+def test_evidence_against_plain(spark):
+    rows = [("iban", "GB82 WEST 1234 5698 7654 32", 1), ("iban", "GB82 WEST 1234 5698 7654 33", 0), ("iban", "DE89370400440532013000", 1), ("number", "4111 1111 1111 1111", 1), ("number", "4111 1111 1111 1112", 0), ("ssn", "000-12-3456", 0), ("ssn", "123-45-6789", 1)]
+    rows += [("secret", 'token = "aaaaaaaaaaaa1"', 0), ("secret", 'token = "q7Zp2xV9kLm4Tr8w"', 1), ("spelled", "joe [at] site [dot] org", 1), ("spelled", "meet [at] noon [dot] then", 0), ("ip6", "1:2:3:4:5:6:7:8", 1), ("ip6", "10:20:30:40", 0), ("local_phone", "(212) 555-1234", 1), ("local_phone", "112 555 1234", 0)]
+    df = spark.createDataFrame([(pii.KINDS.index(k), m, y) for k, m, y in rows], "kind int, m string, y int")
+    got = df.select("m", "y", pii.evidence(F.struct("kind", "m")).alias("got")).collect()
+    assert [(r["m"], r["got"]) for r in got] == [(r["m"], r["y"]) for r in got]
 
 
 def test_added_spans_and_redaction(spark, odd):
@@ -159,6 +182,8 @@ def test_added_spans_and_redaction(spark, odd):
     out = {r["doc_id"]: r for r in pii.redact(df, model).collect()}
     assert "abc123def456" not in out[1]["text"] and "a@b.com" not in out[1]["text"] and out[1]["n_chars"] == len(out[1]["text"])
     assert out[2]["text"] is None and out[3]["text"] == "nothing"
+    own = df.withColumn("base", F.lit("mine")).withColumn("spans", F.lit(7))
+    assert pii.redact(own, model).filter("base = 'mine' AND spans = 7").count() == 3 and pii.redact(own, model).columns == own.columns
     assert pii.detect(odd, model).count() == len(ODD) and pii.detect(odd.limit(0), pii.fit(odd.limit(0))).count() == 0
 
 
@@ -190,6 +215,26 @@ def test_tool_calls_of_json_messages(spark):
     assert chat.link(*chat.tool_messages(df.limit(0)), schema).count() == 0
 
 
+def test_chains_of_any_length_and_circles(spark):
+    """Calls that refer to later ones, each to the next: a chain is settled however long, a circle and what refers to it is marked."""
+    n = 130
+    call = lambda conv, i, *to: (conv, i, f"c{i}", "add", "{}", [f"c{x}" for x in to])
+    rows = [call(1, i, *([i + 1] if i < n - 1 else [])) for i in range(n)]
+    rows += [call(2, 0, 1), call(2, 1, 2), call(2, 2, 1), call(2, 3), call(2, 4, 3, 0), call(3, 5, 5), call(4, 9, 3, 1), call(4, 3, 1), call(4, 1)]
+    calls = spark.createDataFrame(rows, "conv_id long, turn long, call_id string, name string, arguments string, after array<string>")
+    results = spark.createDataFrame([], "conv_id long, turn long, call_id string, content string")
+    got = {(r["conv_id"], r["call_id"]): r for r in chat.link(calls, results).collect()}
+    assert [got[1, f"c{i}"]["position"] for i in range(n)] == list(range(n))[::-1] and not any(got[1, f"c{i}"]["cyclic"] for i in range(n))
+    assert {k for k, r in got.items() if r["cyclic"]} == {(2, "c0"), (2, "c1"), (2, "c2"), (2, "c4"), (3, "c5")}
+    assert [got[4, f"c{i}"]["position"] for i in (1, 3, 9)] == [0, 1, 2]
+
+
+def test_calls_without_a_turn(spark):
+    calls = spark.createDataFrame([(1, None, f"n{i}", "reply", "{}", []) for i in range(300)] + [(1, 4, "x", "reply", "{}", [])], "conv_id long, turn long, call_id string, name string, arguments string, after array<string>")
+    got = {r["call_id"]: r["position"] for r in chat.link(calls, spark.createDataFrame([], "conv_id long, turn long, call_id string, content string")).collect()}
+    assert sorted(got.values()) == list(range(301)) and got["x"] == 300
+
+
 def test_replies_against_sql(spark, duck):
     got = queries.op5_tool_calls(spark, SF)
     cols = sorted(got.columns)
@@ -225,6 +270,10 @@ def test_pipeline(spark, odd):
     comp = {r["doc_id"]: r["component_id"] for r in queries.op9_simhash(spark, SF).collect()}
     assert len({comp[i] for i in kept}) == len(kept)
     assert corpus_pipeline.run(spark, SF).count() == len(kept)
-    for _, stage in corpus_pipeline.STAGES:
-        some = stage(spark, odd.drop("shard"), SF)
-        assert some.count() <= len(ODD) and stage(spark, odd.drop("shard").limit(0), SF).count() == 0
+    # columns that are named like the operators' own stay what they are
+    own = odd.withColumns({c: F.lit(c) for c in ("score", "lang_pred", "bits", "margin", "base", "spans", "node", "size", "key", "unit", "row")})
+    for name, stage in corpus_pipeline.STAGES:
+        some = stage(spark, own, SF)
+        assert some.count() <= len(ODD) and stage(spark, own.limit(0), SF).count() == 0
+        if name != "packing":
+            assert some.columns == own.columns and some.filter("score <> 'score' OR base <> 'base' OR `row` <> 'row' OR shard <> 'clash'").count() == 0

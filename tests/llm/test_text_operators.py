@@ -27,31 +27,54 @@ def frames(spark):
 # --- language ID ----------------------------------------------------------------------------------------------------------------------
 
 
-def plain_phrases(word, substrings):
-    n, at = 0, 0
-    while at < len(word):
-        end = at
-        while end < len(word) and word[at : end + 1] in substrings:
-            end += 1
-        at = max(end, at + 1)
-        n += 1
+def plain_phrases(text, training, piece):
+    """Greedy longest phrases over the running text, cut at the borders of pieces; gaps are one blank."""
+    n = 0
+    for x in range(0, len(text), piece):
+        part, at = text[x : x + piece], 0
+        while at < len(part):
+            end = at
+            while end < len(part) and part[at : end + 1] in training:
+                end += 1
+            at = max(end, at + 1)
+            n += 1
     return n
 
 
-def test_cross_parsing_against_plain():
+def running(text):
+    """Words in lower case with one gap after each, but for a last word that ends the text."""
+    return re.sub(r"[^a-z]+", "_", text.lower()).lstrip("_")
+
+
+@pytest.mark.parametrize("piece", [7, 64, 256])
+def test_cross_parsing_against_plain(monkeypatch, piece):
+    monkeypatch.setattr(langid, "PIECE", piece)
     rng = random.Random(1)
-    texts = {"x": [" ".join("".join(rng.choice("abc") for _ in range(rng.randint(1, 7))) for _ in range(40))], "y": [" ".join("".join(rng.choice("bcd") for _ in range(rng.randint(1, 7))) for _ in range(40))]}
-    model = langid.CrossParser(texts, letters=120)
+    make = lambda letters, n: " ".join("".join(rng.choice(letters) for _ in range(rng.randint(1, 7))) for _ in range(n))
+    texts = {"x": [make("abc", 40)], "y": [make("bcd", 40), make("bc", 9)]}
+    model = langid.CrossParser(texts, letters=150)
+    probes = [make("abcde", rng.randint(1, 60)) for _ in range(60)] + ["", "  a!b  ", "...", "abc"]
+    got = model.phrases([model.codes(langid.word_points(p)[0]) for p in probes])
     for k, lang in enumerate(model.languages):
-        words, used = [], 0
-        for w in dict.fromkeys(texts[lang][0].split()):
-            if used + len(w) <= 120:
-                words.append(w)
-                used += len(w)
-        subs = {w[i:j] for w in words for i in range(len(w)) for j in range(i + 1, len(w) + 1)}
-        probe = ["".join(rng.choice("abcde") for _ in range(rng.randint(1, 9))) for _ in range(200)]
-        got = model.parse_words(probe)
-        assert [int(x) for x in got[:, k]] == [plain_phrases(w, subs) for w in probe]
+        left, training = 150, []
+        for t in texts[lang]:
+            training.append(running(t)[: max(0, left)])
+            left -= len(running(t))
+        holds = "|".join(training)
+        assert got[:, k].tolist() == [plain_phrases(running(p), holds, piece) if p else 0 for p in probes]
+
+
+def test_language_id_knows_every_language_and_slices_long_texts(spark, monkeypatch):
+    rows = [(100 * i + j, " ".join(chr(0x4E00 + i) * (1 + (j + k) % 3) for k in range(6)), f"l{i:02}") for i in range(70) for j in range(3)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = langid.fit(docs, F.lit(True))
+    assert len(model.languages) == 70
+    assert {(r["lang"], r["lang_pred"]) for r in langid.identify(docs, model, ["lang"]).collect()} == {(f"l{i:02}", f"l{i:02}") for i in range(70)}
+    long = "ab cd " * 300_000
+    small = langid.CrossParser({"x": ["ab cd ef"], "y": ["xx yy"]})
+    assert small.predict(long)[0] == "x"
+    monkeypatch.setattr(langid, "SLICE", 1000)
+    assert small.predict(long)[0] == "x" and small.predict("\u00bd \u00b2 12") == ("und", 0.0)
 
 
 def test_language_id_on_the_tables(spark):
@@ -67,6 +90,8 @@ def test_language_id_edges(spark):
         assert len(rows) == n and all((r["lang_pred"] == "und") == (r["score"] == 0) for r in rows)
     assert model.predict("the the the")[0] == "en" and model.predict(None) == ("und", 0.0)
     assert langid.CrossParser({}).predict("words") == ("und", 0.0)
+    clash = frames(spark)[0].withColumn("score", F.lit("mine")).withColumn("lang_pred", F.lit(7))
+    assert langid.identify(clash, model, clash.columns).columns == [*frames(spark)[0].columns, "lang_pred", "score"]
 
 
 # --- toxicity -------------------------------------------------------------------------------------------------------------------------
@@ -88,10 +113,19 @@ def test_context_tells_quotation_from_abuse():
     model = toxicity.ToxicityModel(toxicity.FuzzyLexicon(toxicity.SEED_TERMS, []), toxicity.PRIOR)
     abuse, quote, clean = model.score("you are a stupid moron"), model.score('the report quoted him: "stupid moron" it said'), model.score("a calm day")
     assert abuse > 0.5 > clean and abuse > quote
-    assert model.score("you st0pid fool") < model.score("you stupld fool") or model.score("you stup1d fool") > clean
+    # a misspelling, and a term with a digit for a letter
+    assert model.score("you stupld fool") > clean and model.score("you stup1d fool") > clean and model.score("you plain fool") == pytest.approx(clean)
     assert model.score(None) == model.score("") == clean
 
 
+def test_short_terms_may_be_misspelled_but_words_are_words():
+    lex = toxicity.FuzzyLexicon(["idiot", "loser", "scum", "ass"], [], words=toxicity.NEIGHBOURS | {"losel"})
+    assert all(lex.match(w) == toxicity.FUZZY for w in ("idiiot", "idot", "loseer", "looser", "scumm", "sscum"))
+    assert all(lex.match(w) == 0 for w in ("scam", "slum", "lover", "closer", "losel", "asp", "idiom"))
+    learned = toxicity.lexicon_of([("grumbox here", 1)] * 30 + [("grambox there", 0)] * 30)
+    assert learned.match("grumbox") == toxicity.EXACT and learned.match("grumboxx") == toxicity.FUZZY and learned.match("grambox") == 0
+
+
 def test_toxicity_learns(spark):
     rows, labels = [], []
     rng = random.Random(3)
@@ -141,11 +175,17 @@ def test_divergence(spark):
     assert quality.js_distance(p, np.array([[1.0, 0, 0], [0, 1, 0]])).tolist() == pytest.approx([0, 1])
     plain = "the cat and the dog in that house was for all of them with this and not " * 20
     rng = random.Random(6)
-    body = [" ".join(rng.sample(plain.split(), 60)) for _ in range(30)] + ["| " + " | ".join(f"{rng.random():.9f}" for _ in range(90))]
+    body = [" ".join(rng.sample(plain.split(), 60)) for _ in range(80)] + ["| " + " | ".join(f"{rng.random():.9f}" for _ in range(30))]
     df = spark.createDataFrame([(i, t, "en") for i, t in enumerate(body)], "doc_id long, text string, lang string")
-    refs = quality.language_references(df.limit(30))
-    kept = {r["doc_id"]: r["kept"] for r in quality.quality_rules(df, refs).collect()}
-    assert all(kept[i] for i in range(30)) and not kept[30]
+    refs = quality.language_references(df.filter("doc_id < 80"))
+    assert refs.names == ["en"] and "the" in refs.vocabulary and refs.words.shape == (1, len(refs.vocabulary) + 1)
+    kept = {r["doc_id"]: r["kept"] for r in quality.quality_rules(df).collect()}
+    assert all(kept[i] for i in range(80)) and not kept[80]
+    assert quality.quality_rules(df, limits={}).filter("not kept and not base_failed").count() == 0
+    measured = {r["doc_id"]: r for r in quality.measures(df, refs).collect()}
+    words = Counter(df.first()["text"].split())
+    p = np.array([0, *[words[w] for w in refs.vocabulary]], float)
+    assert measured[0]["word_distance"] == pytest.approx(quality.js_distance(p, refs.words)[0]) and measured[80]["class_distance"] > measured[0]["class_distance"]
     for odd, n in zip(frames(spark), (len(ODD), 0)):
         assert quality.quality_rules(odd).count() == n
 
@@ -281,13 +321,55 @@ def test_extraction_of_one_page():
     want = "Head 1\nFirst & bold text 1\nSecond <tag> line\nShare this page\none 1\ntwo"
     assert H.extract(PAGE.format(n=1), None) == want
     w = H.infer([PAGE.format(n=i) for i in range(4)])
-    assert H.extract(PAGE.format(n=1), H.summary(w, 4)) == want.replace("Share this page\n", "")
+    # the page names its article: nothing constant inside is dropped, however many pages repeat it
+    assert H.extract(PAGE.format(n=1), H.summary(w, 4)) == want
     assert "(<li>#text</li>)+" in H.expression(w)
     assert H.extract("", None) == H.extract(None, None) == "" and H.extract("plain &amp; simple", None) == "plain & simple"
     assert H.extract("<div><p>a</p><p>b<br>c</p></div>", None) == "a\nb c" and H.extract("<p>broken <b", None).startswith("broken")
     assert H.extract("<div>" * 5000 + "deep" + "</div>" * 5000, None) == "deep"
 
 
+def test_boilerplate_is_shielded_at_any_depth():
+    for n in (10, 130, 3000):
+        page = "<body><article>" + "<div>" * n + "<nav>Menu</nav><p>Text</p>" + "</div>" * n + "</article></body>"
+        assert H.extract(page, None) == "Text"
+        assert H.extract(page, H.summary(H.infer([page, page.replace("Text", "Other")]), 2)) == "Text"
+
+
+def test_classes_are_told_by_whole_words():
+    page = '<body><div class="post"><div class="entry-header"><h1 class="page-header">Title</h1></div><p>Body</p><div class="post-share">Share</div><div class="comment-list"><p>c</p></div><div class="site-header">S</div></div></body>'
+    assert H.extract(page, None) == "Title\nBody"
+
+
+def test_tokenizer_is_linear():
+    import time
+
+    for unit in ("<a ", "<script ", "<div x='", "<!-- ", "<b></i>", "<b><hr>"):
+        began = time.perf_counter()
+        H.parse(unit * (1_000_000 // len(unit)))
+        assert time.perf_counter() - began < 8, unit
+    assert H.extract("<p>a</p> tail <b", None) == "a\ntail <b" and H.extract("<p>a</p> x <!-- c", None) == "a\nx" and H.extract("<p>a</p><!-- <p>b</p> c", None) == "a"
+    assert H.extract("<p>a</p><script>var x = '<p>b</p>'; c", None) == "a"
+
+
+def test_template_texts_are_counted_over_all_pages(spark):
+    """Pages without a named content group: what all repeat outside prose goes, what the sample repeats by chance stays; a second page type has its own."""
+    page = lambda i, extra: f"<html><body><div class=x><div class=a>Site line</div><div class=b>{extra}</div><p>Text {i} of a page that says something</p><p>And more {i}</p></div></body></html>"
+    rows = [(i, f"http://h/{i}", page(i, "same" if i < 20 else f"own {i}")) for i in range(40)]
+    rows += [(100 + i, f"http://h/p{i}", f"<html><body><section class=y><p>Other {i}</p></section></body></html>") for i in range(3)] + [(200, "http://one/x", page(1, "same"))]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r["page_id"]: r["text"] for r in H.extract_pages(df).collect()}
+    assert got[3] == "same\nText 3 of a page that says something\nAnd more 3" and got[30].startswith("own 30\nText 30") and got[101] == "Other 1"
+    assert got[200].startswith("Site line\nsame\nText 1")  # a single page shows no template
+
+
+def test_wrappers_by_join_are_those_by_broadcast(spark, monkeypatch):
+    pages = spark.read.parquet(f"{SF}/pages.parquet")
+    want = sorted(map(tuple, H.extract_pages(pages).collect()))
+    monkeypatch.setattr(H, "BROADCAST_BYTES", 10)
+    assert sorted(map(tuple, H.extract_pages(pages).collect())) == want
+
+
 def test_alignment_finds_optionals_and_slots():
     w = H.infer(["<body><div>x</div><p>a</p><hr></body>", "<body><div>x</div><p>b</p><p>c</p></body>"])
     e = H.expression(w)
