@@ -57,6 +57,7 @@ class Encoding:
     cards: tuple[int, ...]
     dictionary: DataFrame = field(repr=False)  # pos, code, value
     labels: list[list[str | None]] | None = field(default=None, repr=False)
+    ends: tuple = (None, None)  # least and largest measure of the coded rows, where asked for
 
     def __post_init__(self):
         self.places: list[tuple[int, int, int]] = []
@@ -136,23 +137,46 @@ class Encoding:
         return df
 
 
-def encode_dims(df: DataFrame, dims: tuple[str, ...]) -> tuple[DataFrame, Encoding]:
-    """``df`` with the key words of its full-detail cells in place of the dimensions, and the encoding.
+def numbered(df: DataFrame, order: list[Column], group: list[str], name: str) -> DataFrame:
+    """1-based number of each row in its group by ``order``: rows are dealt by ranges of (group, order), numbered inside a range and group, and
+    shifted by the rows of the ranges before, so a group of any size is no single task."""
+    dealt = cut(df.repartitionByRange(*[F.col(g) for g in group], *order).withColumn("_part", F.spark_partition_id()))
+    counts = dealt.groupBy(*group, "_part").agg(F.count("*").alias("_n"))
+    before = Window.partitionBy(*group).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = counts.select(*[F.col(g).alias(f"_g_{g}") for g in group], F.col("_part").alias("_g_part"), F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_shift"))
+    inside = dealt.withColumn("_r", F.row_number().over(Window.partitionBy(*group, "_part").orderBy(*order)))
+    on = [F.col(g).eqNullSafe(F.col(f"_g_{g}")) for g in group] + [F.col("_part") == F.col("_g_part")]
+    out = inside.join(offsets, on).withColumn(name, (F.col("_r") + F.col("_shift")).cast("int"))
+    return out.select(*df.columns, name)
 
-    Codes follow the order of the values as text (NULL first). One job collects the distinct values; only their numbers, and small dictionaries,
-    reach the driver. A dimension of at most SEARCHED_VALUES values is coded by its place in a literal array, a larger one by a join: every join
-    adds constraints that the optimizer combines with those of all others, so ten joins in a row would take it minutes.
+
+def encode_dims(df: DataFrame, dims: tuple[str, ...], measure: str | None = None) -> tuple[DataFrame, Encoding]:
+    """``df`` with the key words of its full-detail cells in place of the dimensions, and the encoding (with the ends of ``measure``).
+
+    Codes follow the order of the values as text (NULL first). One job collects the distinct values; only small dictionaries reach the driver,
+    large ones are numbered by ranges. A dimension of at most SEARCHED_VALUES values is coded by its place in a literal array, a larger one by
+    a join: every join adds constraints that the optimizer combines with those of all others, so ten joins in a row would take it minutes.
     """
-    values = df.select(F.explode(F.array(*[F.struct(F.lit(i).alias("pos"), F.col(f"`{d}`").cast("string").alias("value")) for i, d in enumerate(dims)])).alias("v")).select("v.*").distinct()
-    dictionary = cut(values.withColumn("code", F.row_number().over(Window.partitionBy("pos").orderBy(F.col("value").asc_nulls_first()))))
-    found = {r["pos"]: r["n"] for r in dictionary.groupBy("pos").agg(F.count("*").alias("n")).collect()}
-    cards = tuple(found.get(i, 0) for i in range(len(dims)))
-    labels = None
-    if sum(cards) <= LITERAL_LABELS:
-        labels = [[None] for _ in dims]
-        for r in dictionary.orderBy("pos", "code").collect():
-            labels[r["pos"]] = labels[r["pos"]][: r["code"] - 1] + [r["value"]]
-    enc = Encoding(tuple(dims), cards, dictionary, labels)
+    spark = df.sparkSession
+    pairs = F.explode(F.array(*[F.struct(F.lit(i).alias("pos"), F.col(f"`{d}`").cast("string").alias("value")) for i, d in enumerate(dims)])).alias("v")
+    x = F.lit(None).cast("double") if measure is None else F.col(measure).cast("double")
+    values = df.select(pairs, x.alias("x")).groupBy("v.pos", "v.value").agg(F.min("x").alias("lo"), F.max("x").alias("hi")).persist()
+    few = values.limit(LITERAL_LABELS + 1).collect()
+    if len(few) <= LITERAL_LABELS:
+        labels: list | None = [sorted((r["value"] for r in few if r["pos"] == i), key=lambda v: (v is not None, v or "")) for i in range(len(dims))]
+        cards = tuple(map(len, labels))
+        rows = [(i, k + 1, v) for i, own in enumerate(labels) for k, v in enumerate(own)]
+        dictionary = spark.createDataFrame(rows, "pos int, code int, value string")
+        lows, highs = [r["lo"] for r in few if r["lo"] is not None], [r["hi"] for r in few if r["hi"] is not None]
+        ends = (min(lows, default=None), max(highs, default=None))
+    else:
+        labels = None
+        dictionary = cut(numbered(values.select("pos", "value"), [F.col("value").asc_nulls_first()], ["pos"], "code"))
+        found = {r["pos"]: r["n"] for r in dictionary.groupBy("pos").agg(F.count("*").alias("n")).collect()}
+        cards = tuple(found.get(i, 0) for i in range(len(dims)))
+        ends = tuple(values.agg(F.min("lo"), F.max("hi")).first())
+    values.unpersist()
+    enc = Encoding(tuple(dims), cards, dictionary, labels, ends)
     out = df
     codes = []
     for i, d in enumerate(dims):

@@ -31,7 +31,10 @@ def bin_edges(df: DataFrame, spec: CubeSpec, kind: str = "width") -> tuple[float
     if kind == "quantile":
         got = df.agg(F.percentile_approx(x, [j / spec.bins for j in range(1, spec.bins)], 10_000).alias("q")).first()["q"]
         return tuple(got or [0.0] * (spec.bins - 1))
-    lo, hi = df.agg(F.min(x), F.max(x)).first()
+    return equal_widths(spec, *df.agg(F.min(x), F.max(x)).first())
+
+
+def equal_widths(spec: CubeSpec, lo: float | None, hi: float | None) -> tuple[float, ...]:
     lo, hi = lo or 0.0, hi or 0.0
     return tuple(lo + (hi - lo) * j / spec.bins for j in range(1, spec.bins))
 
@@ -103,12 +106,13 @@ def lower(spec: CubeSpec, k: int, prefix: str = "") -> Column:
 def topk_average(rows: DataFrame, group: list[str], k: int, largest: bool = True, name: str = "topk") -> DataFrame:
     """Exact mean of the k largest (smallest) units of each group; rows have ``x`` and ``w``, and the row that reaches k units counts in part.
 
-    A group with fewer than k units has no value. The running sum is a window over the group, so this is for validation and for groups
-    that fit a task; the miner prunes by the mergeable bin bound.
+    A group with fewer than k units has no value. A row is one unit at least, so the k extreme units lie in its first k rows: each task keeps as
+    many before the shuffle, and the running sum goes over these alone. The miner prunes by the mergeable bin bound.
     """
     order = F.col("x").desc() if largest else F.col("x").asc()
-    w = Window.partitionBy(*group).orderBy(order, "w").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    run = rows.withColumn("_run", F.sum("w").over(w))
+    by = Window.partitionBy(*group).orderBy(order, "w")
+    first = rows.withColumn("_rn", F.row_number().over(by)).filter(F.col("_rn") <= k).drop("_rn")
+    run = first.withColumn("_run", F.sum("w").over(by.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
     part = run.withColumn("_take", F.greatest(F.lit(0), F.least(F.col("w"), F.lit(k) - (F.col("_run") - F.col("w")))))
     sums = part.groupBy(*group).agg(F.sum(F.col("_take")).alias("_units"), F.sum(F.col("_take") * F.col("x")).alias("_total"))
     return sums.filter(F.col("_units") >= k).select(*group, (F.col("_total").cast("double") / k).alias(name))

@@ -1,5 +1,5 @@
 """Compact live sets: the probes are a literal table in the plan, and a cell's row carries its live set as an array of probe numbers or as
-a bit set. No join derives a child's live set; higher-order functions filter the parent's. Meant for few probes (a bit set holds 64)."""
+a bit set of as many words as it takes. No join derives a child's live set; higher-order functions filter the parent's. One job a level."""
 
 from __future__ import annotations
 
@@ -9,12 +9,12 @@ from pyspark.sql import functions as F
 from ..functions import lattice as L
 from ..functions import quantinfo as Q
 from ..functions.constraints import Gradient, Significance
-from ..plans.lineage import cut
+from ..plans.lineage import cut_counted
 from .iceberg import BaseCells, apex, level_step, with_shape
-from .miner import Comparison, PruneFlags, gradient_columns, pair_relation
+from .miner import Comparison, PruneFlags, tested
 
-MAX_LITERAL_PROBES = 10_000
-MAX_BITS = 64
+MAX_LITERAL_PROBES = 10_000  #: probes that may stand in a plan; more have live sets of rows
+WORD = 62
 
 
 class _Row:
@@ -35,27 +35,31 @@ def search_compact(base: BaseCells, sig: Significance, probes: DataFrame, gradie
     flags = flags or PruneFlags()
     if layout not in ("array", "bitmap") or how.custom or any(g.extra for g in gradients):
         raise ValueError("compact live sets: layout array or bitmap, comparisons by relation or arity")
-    rows = probes.orderBy("pid").limit(MAX_LITERAL_PROBES + 1).collect()
-    if len(rows) > (MAX_BITS if layout == "bitmap" else MAX_LITERAL_PROBES):
-        raise ValueError(f"{layout} live sets hold fewer probes; use rows")
+    rows = probes.orderBy("m", *enc.keys).limit(MAX_LITERAL_PROBES + 1).collect()
+    if len(rows) > MAX_LITERAL_PROBES:
+        raise ValueError("too many probes for literals; use live sets of rows")
     within = enc.full if how.within is None else sum(enc.bit(enc.dims.index(d)) for d in how.within)
     keys = enc.keys
-    fields = [(k, "long") for k in keys] + [("m", "double"), ("cnt", "long")]
-    table = F.array(*[F.struct(F.lit(i).alias("i"), *[F.lit(r[n]).cast(t).alias(n) for n, t in fields]) for i, r in enumerate(rows)])
-    bit = lambda i: F.expr("shiftleft(1L, i)") if i is None else F.lit(1 << i if i < 63 else -(1 << 63)).cast("long")
-    powers = F.array(*[bit(i) for i in range(len(rows))]) if rows else F.array().cast("array<long>")
     if not rows:
         return _none(base), []
+    fields = [(k, "long") for k in keys] + [("m", "double"), ("cnt", "long"), ("pid", "long")]
+    record = lambda i, r: F.struct(F.lit(i).alias("i"), F.lit(1 << i % WORD).cast("long").alias("bit"), *[F.lit(r[n]).cast(t).alias(n) for n, t in fields])
+    table = F.array(*[record(i, r) for i, r in enumerate(rows)])
+    words = F.array(*[F.array(*[record(i, rows[i]) for i in range(x, min(x + WORD, len(rows)))]) for x in range(0, len(rows), WORD)])
+
+    def held(live: Column) -> Column:
+        """Probes of a bit set."""
+        return F.flatten(F.zip_with(live, words, lambda w, own: F.filter(own, lambda p: w.bitwiseAND(p["bit"]) != 0)))
 
     def keep(live: Column, test) -> Column:
         """Live set of the probes of ``live`` that pass ``test``."""
         if layout == "array":
-            return F.filter(live, lambda i: test(F.element_at(table, i + 1)))
-        found = F.transform(F.filter(table, lambda p: (live.bitwiseAND(F.element_at(powers, p["i"] + 1)) != 0) & test(p)), lambda p: F.element_at(powers, p["i"] + 1))
-        return F.aggregate(found, F.lit(0).cast("long"), lambda a, x: a.bitwiseOR(x))
+            return F.transform(F.filter(F.transform(live, lambda i: F.element_at(table, i + 1)), test), lambda p: p["i"])
+        passing = lambda w, own: F.filter(own, lambda p: (w.bitwiseAND(p["bit"]) != 0) & test(p))
+        return F.zip_with(live, words, lambda w, own: F.aggregate(passing(w, own), F.lit(0).cast("long"), lambda a, p: a.bitwiseOR(p["bit"])))
 
-    size = (lambda live: F.size(live)) if layout == "array" else (lambda live: F.bit_count(live))
-    everyone = F.array(*[F.lit(i) for i in range(len(rows))]) if layout == "array" else F.lit(-1 if len(rows) == 64 else (1 << len(rows)) - 1).cast("long")
+    size = F.size if layout == "array" else (lambda live: F.aggregate(live, F.lit(0), lambda a, w: a + F.bit_count(w).cast("int")))
+    everyone = F.array(*[F.lit(i) for i in range(len(rows))]) if layout == "array" else F.array(*[F.lit((1 << min(WORD, len(rows) - x)) - 1).cast("long") for x in range(0, len(rows), WORD)])
 
     def matches(p: Column) -> Column:
         if not flags.dimension:
@@ -70,7 +74,8 @@ def search_compact(base: BaseCells, sig: Significance, probes: DataFrame, gradie
                 out = out | F.coalesce(g.possible(F.col("_ub"), F.col("_lb"), p["m"]) & g.size_possible(F.col("cnt"), p["cnt"]), F.lit(False))
         return out
 
-    level, parent, parts, levels = apex(base.cells, enc, spec), None, [], []
+    level, parent, parts, levels, parent_rows = apex(base.cells, enc, spec), None, [], [], 0
+    some = lambda c: F.coalesce(size(F.col(c)), F.lit(0)) > 0
     for depth in range(enc.m + 1):
         cells = with_shape(level, enc).withColumn("_sig", sig.exact()).withColumn("_grow", sig.prune(spec)).withColumn("g_m", Q.measure(spec.agg)).withColumn("_ub", Q.upper(spec, sig.k)).withColumn("_lb", Q.lower(spec, sig.k))
         if parent is None:
@@ -78,28 +83,23 @@ def search_compact(base: BaseCells, sig: Significance, probes: DataFrame, gradie
         else:
             cells = cells.select("*", *[c.alias(f"q_{k}") for k, c in zip(keys, enc.parent_keys(F.col("lead")))])
             cells = cells.join(L.small(parent, parent_rows), [F.col(f"q_{k}") == F.col(f"s_{k}") for k in keys], "left")
-        cells = cut(cells.withColumn("live", F.when(F.col("_grow"), keep(F.col("_from"), matches))).select(*keys, "mask", "lead", "cnt", "_sig", "g_m", "_ub", "_lb", "live"))
-        state = cells.filter(size(F.col("live")) > 0).withColumn("after", keep(F.col("live"), possible))
-        some = F.when(size(F.col("after")) > 0, F.col("live")).otherwise(F.col("after"))
-        state = cut(state.withColumn("after", some if flags.setwide else F.col("after")))
-        pids = F.col("live") if layout == "array" else F.transform(F.filter(table, lambda p: F.col("live").bitwiseAND(F.element_at(powers, p["i"] + 1)) != 0), lambda p: p["i"])
-        wide = state.filter("_sig").withColumn("_i", F.explode(pids)).withColumn("_p", F.element_at(table, F.col("_i") + 1))
-        pairs = wide.select(*[F.col(k).alias(f"g_{k}") for k in keys], *[F.col(f"_p.{k}").alias(f"p_{k}") for k in keys], F.lit(0).alias("pid"), F.col("cnt").alias("g_cnt"), F.col("_p.cnt").alias("p_cnt"), "g_m", F.col("_p.m").alias("p_m"))
-        pairs = pairs.withColumn("relation", pair_relation(enc, how)).filter(F.col("relation").isNotNull())
-        ok, value, bits = gradient_columns(gradients, base, spec.agg, None)
-        parts.append(pairs.withColumn("_ok", ok).withColumn("gradient", value).withColumn("passed", bits.cast("int")).filter("_ok").drop("_ok"))
-        seen = cells.agg(F.count("*").alias("v"), F.count_if("_sig").alias("s")).first()
-        kept = state.agg(F.sum(size(F.col("live"))).alias("n"), F.sum(size(F.col("after"))).alias("p")).first()
-        n, p = kept["n"] or 0, kept["p"] or 0
+        cells = cells.withColumn("live", F.when(F.col("_grow"), keep(F.col("_from"), matches)))
+        cells = cells.withColumn("after", F.when(some("live"), keep(F.col("live"), possible)))
+        if flags.setwide:
+            cells = cells.withColumn("after", F.when(some("after"), F.col("live")))
+        counts = [F.count(F.lit(1)).alias("v"), F.count_if("_sig").alias("s"), F.sum(F.coalesce(size(F.col("live")), F.lit(0))).alias("n"), F.sum(F.coalesce(size(F.col("after")), F.lit(0))).alias("p"), F.count_if(some("after")).alias("rows"), F.collect_set(F.when(some("after"), F.col("mask"))).alias("masks")]
+        state, seen = cut_counted(cells.select(*keys, "mask", "lead", "cnt", "_sig", "g_m", "live", "after"), *counts)
+        found = F.transform("live", lambda i: F.element_at(table, i + 1)) if layout == "array" else held(F.col("live"))
+        wide = state.filter(F.col("_sig") & some("live")).withColumn("_p", F.explode(found))
+        pairs = wide.select(*[F.col(k).alias(f"g_{k}") for k in keys], *[F.col(f"_p.{k}").alias(f"p_{k}") for k in keys], F.col("_p.pid").alias("pid"), F.col("cnt").alias("g_cnt"), F.col("_p.cnt").alias("p_cnt"), "g_m", F.col("_p.m").alias("p_m"))
+        parts.append(tested(base, pairs, gradients, how))
+        n, p = seen["n"] or 0, seen["p"] or 0
         levels.append({"level": depth, "cells_visited": seen["v"], "cells_significant": seen["s"], "live_total": n, "dropped_gradient": n - p})
-        if depth == enc.m or not p:
-            break
-        grown = state.filter(size(F.col("after")) > 0)
-        grouped = grown.groupBy("mask").agg(F.count("*").alias("n")).collect()
-        parents = sorted(r["mask"] for r in grouped if any(within & 1 << b for b in range(r["mask"].bit_length(), enc.m)))
-        if not parents:
+        parents = sorted(x for x in seen["masks"] if any(within & 1 << b for b in range(x.bit_length(), enc.m)))
+        if depth == enc.m or not parents:
             break
-        parent_rows = sum(r["n"] for r in grouped)
+        grown = state.filter(some("after"))
+        parent_rows = seen["rows"]
         parent = grown.select(*[F.col(k).alias(f"s_{k}") for k in keys], F.col("after").alias("_from"))
         level = level_step(base.cells, enc, spec, grown.select(*keys), parents, parent_rows, within)
     out = parts[0]
@@ -110,5 +110,5 @@ def search_compact(base: BaseCells, sig: Significance, probes: DataFrame, gradie
 
 def _none(base: BaseCells) -> DataFrame:
     keys = base.enc.keys
-    schema = ", ".join([*[f"{s}_{k} long" for s in "gp" for k in keys], "pid int, g_cnt long, p_cnt long, g_m double, p_m double, relation string, gradient double, passed int"])
+    schema = ", ".join([*[f"{s}_{k} long" for s in "gp" for k in keys], "pid long, g_cnt long, p_cnt long, g_m double, p_m double, relation string, gradient double, passed int"])
     return base.cells.sparkSession.createDataFrame([], schema)

@@ -13,8 +13,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import quantinfo as Q
-from ..functions.constraints import Significance
-from ..functions.lattice import order_dims, submasks
+from ..functions.constraints import Gradient, Significance
+from ..functions.lattice import order_dims, small, submasks
 from ..model import CubeSpec
 from ..plans.lineage import cut
 from .iceberg import BaseCells, base_cells, roll_up, with_shape
@@ -96,7 +96,7 @@ def roll_up_level(base: BaseCells, cells: DataFrame, length: int, passes: Column
     rows = roll_keys(cells, enc, prefix_mask(base, length))
     if passes is None:
         return rows.groupBy(*enc.keys).agg(*Q.merge(spec))
-    flag = (F.coalesce(passes, F.lit(False)) | F.col("topk_ok")) if flagged else F.coalesce(passes, F.lit(False))
+    flag = (F.col("topk_ok") | F.coalesce(passes, F.lit(False))) if flagged else F.coalesce(passes, F.lit(False))
     merged = rows.withColumn("_ok", flag).groupBy(*enc.keys).agg(*Q.merge(spec), F.bool_or("_ok").alias("topk_ok"))
     return merged.withColumns({c: F.when(~F.col("topk_ok"), F.col(c)) for c in Q.bin_columns(spec.bins)})
 
@@ -140,10 +140,52 @@ def hypertree_cells(base: BaseCells, sig: Significance, allowed: int | None = No
         if not allowed & own:
             continue
         header = roll_up(tree, enc, spec, [own]).filter(sig.prune(spec)).select(*[F.col(k).alias(f"h_{k}") for k in enc.keys])
-        kept = tree.join(F.broadcast(header) if enc.cards[j] <= 500_000 else header, [F.col(k).bitwiseAND(F.lit(v).cast("long")) == F.col(f"h_{k}") for k, v in zip(enc.keys, enc.word_masks(own))], "left_semi")
+        kept = tree.join(small(header, enc.cards[j]), [F.col(k).bitwiseAND(F.lit(v).cast("long")) == F.col(f"h_{k}") for k, v in zip(enc.keys, enc.word_masks(own))], "left_semi")
         masks = [own | s for s in submasks(prefix_mask(base, j) & allowed)]
         parts.append(with_shape(roll_up(kept, enc, spec, masks), enc))
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)
     return out.filter(F.col("cnt") > 0).filter(sig.exact())
+
+
+def branch_rows(base: BaseCells, sig: Significance, probes: DataFrame, gradients: list[Gradient], allowed: int, shortcut: bool = True) -> DataFrame:
+    """Rows of the branches below the root, from the tree: those that start in dimension j are the leaves of the tree cut after j, grouped by their
+    label (what following a side-link collects).
+
+    Each cut tree is made from the one before. With ``shortcut`` a node whose child's bound already reaches what the weakest probe asks for
+    carries ``topk_ok`` and only count and sum; the search then cuts no probe by the bounds of a cell above such a node.
+    """
+    enc, spec = base.enc, base.spec
+    passes = _reaches_all(base, sig, probes, gradients) if shortcut else None
+    tree = base.cells if passes is None else base.cells.withColumn("topk_ok", F.lit(False))
+    out = None
+    zero = F.lit(0).cast("long")
+    for j in range(enc.m - 1, -1, -1):
+        if j < enc.m - 1:
+            tree = cut(roll_up_level(base, tree, j + 1, passes, flagged=True))
+        own, keep = enc.bit(j), (prefix_mask(base, j) & allowed) | enc.bit(j)
+        if not allowed & own:
+            continue
+        root = [F.col(k).bitwiseAND(F.lit(v).cast("long")).alias(f"r_{k}") for k, v in zip(enc.keys, enc.word_masks(own))]
+        kept = [F.col(k).bitwiseAND(F.lit(v).cast("long")).alias(k) for k, v in zip(enc.keys, enc.word_masks(keep))]
+        flag = [F.col("topk_ok").cast("int").alias("topk_ok")] if passes is not None else []
+        part = tree.select(*[zero.alias(f"q_{k}") for k in enc.keys], *root, F.lit(j).alias("start"), *kept, *Q.columns(spec), *flag)
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _reaches_all(base: BaseCells, sig: Significance, probes: DataFrame, gradients: list[Gradient]) -> Column | None:
+    """Test of a node's bound against the weakest demand of the probe set; None where no single limit stands for it (several ends, signs)."""
+    spec = base.spec
+    if spec.agg != "avg" or len(gradients) != 1 or not spec.bins or sig.k <= 1:
+        return None
+    grad = gradients[0]
+    if grad.expected or (grad.low is None) == (grad.high is None):
+        return None
+    ends = probes.agg(F.min("m").alias("lo"), F.max("m").alias("hi")).first()
+    if ends["lo"] is None or (grad.kind == "ratio" and ends["lo"] <= 0):
+        return None
+    low, high = grad.cell_threshold(ends["lo"], ends["hi"])
+    enough = F.col("cnt") >= sig.k
+    return enough & (Q.topk_bin_bound(sig.k, spec.bins) >= low if low is not None else Q.topk_bin_bound(sig.k, spec.bins, False) <= high)

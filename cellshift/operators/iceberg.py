@@ -16,7 +16,7 @@ from ..functions import quantinfo as Q
 from ..functions.constraints import Significance
 from ..functions.lattice import Encoding, encode_dims, small
 from ..model import CubeSpec
-from ..plans.lineage import cut
+from ..plans.lineage import cut, cut_counted
 
 #: ``auto`` uses one GROUPING SETS job while base cells times masks stay below this.
 ONE_SHOT_ROWS = 50_000_000
@@ -36,14 +36,19 @@ class BaseCells:
 
 
 def base_cells(df: DataFrame, spec: CubeSpec, edge_kind: str = "width", keep: bool = True) -> BaseCells:
-    """Roll raw (or pre-aggregated, weighted) rows up to their distinct dimension tuples."""
+    """Roll raw (or pre-aggregated, weighted) rows up to their distinct dimension tuples.
+
+    Two scans of the rows: one for the values of all dimensions and the ends of the measure, one for the cells.
+    """
     rows = Q.base_rows(df, spec)
-    edges = Q.bin_edges(df, spec, edge_kind)
-    coded, enc = encode_dims(rows, spec.dims)
+    wide = spec.edges is None and spec.bins >= 2 and edge_kind == "width"
+    coded, enc = encode_dims(rows, spec.dims, "x" if wide else None)
+    edges = Q.equal_widths(spec, *enc.ends) if wide else Q.bin_edges(df, spec, edge_kind)
     cells = coded.groupBy(*enc.keys).agg(*Q.summarise(spec, edges))
-    if keep:
-        cells = cut(cells)
-    return BaseCells(cells, enc, spec, edges, cells.count() if keep else -1)
+    if not keep:
+        return BaseCells(cells, enc, spec, edges, -1)
+    cells, seen = cut_counted(cells, F.count(F.lit(1)).alias("n"))
+    return BaseCells(cells, enc, spec, edges, seen["n"])
 
 
 def with_shape(df: DataFrame, enc: Encoding) -> DataFrame:
@@ -64,10 +69,11 @@ def roll_up(base: DataFrame, enc: Encoding, spec: CubeSpec, masks: list[int]) ->
     return keyed.groupBy(*enc.keys).agg(*Q.merge(spec))
 
 
-def level_step(base: DataFrame, enc: Encoding, spec: CubeSpec, survivors: DataFrame, parents: list[int], rows: int, allowed: int, own: bool = False) -> DataFrame:
+def level_step(base: DataFrame, enc: Encoding, spec: CubeSpec, survivors: DataFrame, parents: list[int], rows: int, allowed: int, own: bool = False, count_rows: bool = False) -> DataFrame:
     """Visited cells of the next level: base cells below a surviving parent, grouped by the parent's values and one more to their left.
 
-    The base is masked to the parents' group-bys and joined with the survivors before it fans out. ``own`` keeps a search owner in the key.
+    The base is masked to the parents' group-bys and joined with the survivors before it fans out. ``own`` keeps a search owner in the key,
+    ``count_rows`` adds the number of base rows as ``_rows``.
     """
     values = Q.columns(spec)
     keys = enc.keys
@@ -85,7 +91,7 @@ def level_step(base: DataFrame, enc: Encoding, spec: CubeSpec, survivors: DataFr
         grown = kept.withColumn("_new", F.explode(F.filter(new, lambda b: b["bit"] > F.col("_mask"))))
         child = grown.select(*owner, *[F.col(f"q_{k}").bitwiseOR(F.col(k).bitwiseAND(F.col(f"_new.v{w}"))).alias(k) for w, k in enumerate(keys)], *values)
         out = child if out is None else out.unionByName(child)
-    return out.groupBy(*owner, *keys).agg(*Q.merge(spec))
+    return out.groupBy(*owner, *keys).agg(*Q.merge(spec), *([F.count("*").alias("_rows")] if count_rows else []))
 
 
 def apex(base: DataFrame, enc: Encoding, spec: CubeSpec) -> DataFrame:

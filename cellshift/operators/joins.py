@@ -41,11 +41,6 @@ def salted_join(left: DataFrame, right: DataFrame, key: str, salts: int, how: st
     return a.join(b, [key, "_salt"], how).drop("_salt")
 
 
-def bounded_broadcast(df: DataFrame, max_rows: int) -> DataFrame:
-    """``df`` with a broadcast hint if it has at most ``max_rows`` rows, else as it is."""
-    return F.broadcast(df) if df.limit(max_rows + 1).count() <= max_rows else df
-
-
 def salted_count(df: DataFrame, key: Column, salts: int, name: str = "n") -> DataFrame:
     """Two-step count of a hot key: by (key, salt), then by key."""
     first = df.select(key.alias("key"), (F.monotonically_increasing_id() % salts).alias("_salt")).groupBy("key", "_salt").agg(F.count("*").alias("_n"))

@@ -1,4 +1,4 @@
-"""Probe cells: the significant cells a user's flat selection chooses, numbered in the order of their measure."""
+"""Probe cells: the significant cells a user's flat selection chooses."""
 
 from __future__ import annotations
 
@@ -29,16 +29,20 @@ def _constant_rows(base: BaseCells, fixed: dict[str, str]) -> DataFrame:
     cells = base.cells
     for d, v in fixed.items():
         pos = base.enc.dims.index(d)
+        if base.enc.labels is not None:
+            known = base.enc.labels[pos]
+            cells = cells.filter(base.enc.code(pos) == (known.index(v) + 1 if v in known else -1))
+            continue
         code = base.enc.dictionary.filter((F.col("pos") == pos) & (F.col("value") == v)).select(F.col("code").alias("_code"))
         cells = cells.join(F.broadcast(code), base.enc.code(pos) == F.col("_code"), "left_semi")
     return cells
 
 
 def probe_cells(base: BaseCells, sig: Significance, probe: Probe, strategy: str = "auto") -> DataFrame:
-    """``pid`` (1 is the smallest measure), key words, ``mask``, ``cnt``, ``sum``, ``mn``, ``mx``, ``m`` of the probe cells.
+    """``pid``, key words, ``mask``, ``cnt``, ``sum``, ``mn``, ``mx``, ``m`` of the probe cells.
 
-    Constants of the selection filter the base cells first, and only group-bys that keep those dimensions are computed. The numbering is a
-    window over the probes alone, which are few next to the cube.
+    Constants of the selection filter the base cells first, and only group-bys that keep those dimensions are computed. ``pid`` tells probes
+    apart once the frame is written; with a limit the probes of the smallest measures are taken and numbered in that order.
     """
     enc, spec = base.enc, base.spec
     fixed = probe.constants() | pushed_constants(probe.condition, spec.dims)
@@ -56,10 +60,13 @@ def probe_cells(base: BaseCells, sig: Significance, probe: Probe, strategy: str
         named, listed = enc.decode(cells), probe.listed.select(*[F.col(d).cast("string").alias(f"_l{i}") for i, d in enumerate(spec.dims)])
         on = [named[d].eqNullSafe(F.col(f"_l{i}")) for i, d in enumerate(spec.dims)]
         cells = named.join(listed, on, "left_semi").drop(*spec.dims)
-    order = Window.orderBy("m", *enc.keys)
-    numbered = cells.filter(F.col("m").isNotNull()).withColumn("pid", F.row_number().over(order))
+    known = cells.filter(F.col("m").isNotNull())
     if probe.first is not None:
-        numbered = numbered.filter(F.col("pid") <= probe.first)
+        # a top-k merge of few rows, then numbers for these alone
+        few = known.orderBy("m", *enc.keys).limit(probe.first)
+        numbered = few.withColumn("pid", F.row_number().over(Window.orderBy("m", *enc.keys)).cast("long"))
+    else:
+        numbered = known.withColumn("pid", F.monotonically_increasing_id())
     return numbered.select("pid", *enc.keys, "mask", F.col("cnt").cast("long"), "sum", "mn", "mx", "m")
 
 

@@ -10,14 +10,16 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.constraints import Gradient
+from ..functions.lattice import BROADCAST_ROWS, numbered, small
 from ..functions.quantinfo import topk_bin_bound
-from ..plans.lineage import cut
+from ..plans.lineage import cut, cut_counted
 
 SEPARATOR = "|"
+SHARD_BASKETS = 200_000  #: conditional baskets that end in one item and are mined by one task
 
 
 def to_baskets(rows: DataFrame, tid: str, item: str, price: str) -> DataFrame:
@@ -29,10 +31,16 @@ def to_baskets(rows: DataFrame, tid: str, item: str, price: str) -> DataFrame:
 def frequent_items(tx: DataFrame, min_support: int) -> DataFrame:
     """``item, support, rank``: items of at least ``min_support`` transactions, rank 1 the most frequent (ties by name).
 
-    The rank is a window over the items alone.
+    Items are numbered by ranges, so no task ranks them all.
     """
     counts = tx.groupBy("item").agg(F.count("*").alias("support")).filter(F.col("support") >= min_support)
-    return counts.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("support"), "item")))
+    return numbered(counts.withColumn("_one", F.lit(0)), [F.desc("support"), F.col("item")], ["_one"], "rank").drop("_one")
+
+
+def _counted(df: DataFrame) -> tuple[DataFrame, int]:
+    """A table of ``df`` and its number of rows."""
+    table, seen = cut_counted(df, F.count(F.lit(1)).alias("n"))
+    return table, seen["n"]
 
 
 def expand_probes(probes: list[list[str]], include_subsets: bool = False) -> list[tuple[str, ...]]:
@@ -53,13 +61,14 @@ def probe_frame(tx: DataFrame, probes: list[tuple[str, ...]]) -> DataFrame:
     return spark.createDataFrame(rows, "probe string, p_item string, p_size int")
 
 
-def conditional_baskets(tx: DataFrame, probes: list[tuple[str, ...]], flist: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(baskets, sales): baskets are (probe, tid, psale, item, rank) of the frequent items besides the probe; sales are (probe, tid, psale)."""
-    p = F.broadcast(probe_frame(tx, probes))
+def conditional_baskets(tx: DataFrame, probes: list[tuple[str, ...]], flist: DataFrame, n_items: int = BROADCAST_ROWS + 1) -> tuple[DataFrame, DataFrame]:
+    """(baskets, sales): baskets are (probe, tid, psale, item, rank) of the frequent items besides the probe; sales are (probe, tid, psale).
+    ``n_items`` is the counted length of the list, which is broadcast only if that is small."""
+    p = small(probe_frame(tx, probes), sum(map(len, probes)))
     hits = tx.join(p, tx["item"] == p["p_item"]).groupBy("probe", "tid").agg(F.count("*").alias("n"), F.max("p_size").alias("size"), F.sum("price").alias("psale"))
     sales = hits.filter(F.col("n") == F.col("size")).select("probe", "tid", "psale")
     inside = F.split(F.col("probe"), "\\|")
-    baskets = tx.select("tid", "item").join(sales, "tid").join(F.broadcast(flist.select("item", "rank")), "item").filter(~F.array_contains(inside, F.col("item")))
+    baskets = tx.select("tid", "item").join(sales, "tid").join(small(flist.select("item", "rank"), n_items), "item").filter(~F.array_contains(inside, F.col("item")))
     return baskets, sales
 
 
@@ -75,7 +84,7 @@ def _measure(agg: str) -> Column:
     return {"avg": F.col("total").cast("double") / F.col("support"), "sum": F.col("total").cast("double"), "count": F.col("support").cast("double")}[agg]
 
 
-def grow_itemsets(baskets: DataFrame, min_support: int, max_items: int, bins: int = 0, keep: Column | None = None, edges: dict | None = None) -> list[DataFrame]:
+def grow_itemsets(baskets: DataFrame, min_support: int, max_items: int, bins: int = 0, keep: Column | None = None, n_probes: int = BROADCAST_ROWS + 1) -> list[DataFrame]:
     """Frequent companion itemsets of each probe, a DataFrame per size: ``probe, items, support, total``.
 
     ``keep`` is a test of a frontier itemset's summary (with bins) that decides whether its projected baskets are mined on.
@@ -91,7 +100,7 @@ def grow_itemsets(baskets: DataFrame, min_support: int, max_items: int, bins: in
             if j < bins - 1:
                 inside = inside & (x < F.col(f"_e{j + 1}"))
             summary += [F.count_if(inside).alias(f"bc{j}"), F.coalesce(F.sum(F.when(inside, F.col("psale"))), F.lit(0)).alias(f"bs{j}"), F.max(F.when(inside, F.col("psale"))).alias(f"bh{j}"), F.min(F.when(inside, F.col("psale"))).alias(f"bl{j}")]
-        occurrences = _with_edges(occurrences, bins)
+        occurrences = _with_edges(occurrences, bins, n_probes)
     out = []
     frontier = occurrences.select("*", F.col("item").alias("items"), F.col("rank").alias("last"))
     for size in range(1, max_items + 1):
@@ -110,11 +119,11 @@ def grow_itemsets(baskets: DataFrame, min_support: int, max_items: int, bins: in
     return out
 
 
-def _with_edges(rows: DataFrame, bins: int) -> DataFrame:
+def _with_edges(rows: DataFrame, bins: int, n_probes: int) -> DataFrame:
     """Equal-width range borders of each probe's sales."""
     ends = rows.groupBy("probe").agg(F.min("psale").cast("double").alias("_lo"), F.max("psale").cast("double").alias("_hi"))
     edges = ends.select("probe", *[(F.col("_lo") + (F.col("_hi") - F.col("_lo")) * j / bins).alias(f"_e{j}") for j in range(1, bins)])
-    return rows.join(F.broadcast(edges), "probe")
+    return rows.join(small(edges, n_probes), "probe")
 
 
 def sorted_name(items: Column) -> Column:
@@ -133,18 +142,18 @@ def mine_transactions(
 ) -> DataFrame:
     """``probe, itemset, support, m, probe_m, gradient`` of the companion itemsets whose measure, against the probe's own, passes the gradient."""
     wanted = expand_probes(probes, include_subsets)
-    flist = cut(frequent_items(tx, min_support))
-    baskets, sales = conditional_baskets(tx, wanted, flist)
+    flist, n_items = _counted(frequent_items(tx, min_support))
+    baskets, sales = conditional_baskets(tx, wanted, flist, n_items)
     own = sales.groupBy("probe").agg(F.count("*").alias("support"), F.sum("psale").alias("total")).withColumn("probe_m", _measure(agg)).select("probe", "probe_m")
     own = cut(own)
     keep = None
     if bins and agg == "avg":
-        baskets = baskets.join(F.broadcast(own), "probe")
+        baskets = baskets.join(small(own, len(wanted)), "probe")
         means = {r["probe"]: r["probe_m"] for r in own.collect()}
         p = reduce(lambda a, kv: F.when(F.col("probe") == kv[0], kv[1]).otherwise(a), means.items(), F.lit(None).cast("double"))
         keep = grad.possible(topk_bin_bound(min_support, bins, True), topk_bin_bound(min_support, bins, False), p)
-    parts = grow_itemsets(baskets, min_support, max_items, bins if keep is not None else 0, keep)
-    found = reduce(lambda a, b: a.unionByName(b), parts).join(F.broadcast(own), "probe").withColumn("m", _measure(agg))
+    parts = grow_itemsets(baskets, min_support, max_items, bins if keep is not None else 0, keep, len(wanted))
+    found = reduce(lambda a, b: a.unionByName(b), parts).join(small(own, len(wanted)), "probe").withColumn("m", _measure(agg))
     passed = found.filter(grad.test(F.col("m"), F.col("probe_m")))
     return passed.select("probe", sorted_name(F.col("items")).alias("itemset"), F.col("support").cast("long"), "m", "probe_m", grad.value(F.col("m"), F.col("probe_m")).alias("gradient"))
 
@@ -154,8 +163,8 @@ def compare_contexts(tx: DataFrame, target: str, min_support: int, grad: Gradien
 
     The mean with x against the mean with y must pass the gradient.
     """
-    flist = cut(frequent_items(tx, min_support))
-    baskets, _ = conditional_baskets(tx, [(target,)], flist)
+    flist, n_items = _counted(frequent_items(tx, min_support))
+    baskets, _ = conditional_baskets(tx, [(target,)], flist, n_items)
     found = grow_itemsets(baskets, min_support, size)[-1].withColumn("m", _measure("avg"))
     items = F.array_sort(F.split("items", "\\|"))
     split = found.select("support", "m", F.explode(items).alias("own"), items.alias("all"))
@@ -184,17 +193,23 @@ def count_reference(tx: DataFrame, min_support: int) -> DataFrame:
 
 def mine_by_item_groups(tx: DataFrame, probes: list[list[str]], min_support: int, grad: Gradient, groups: int = 8, max_items: int = 3) -> DataFrame:
     """The same answer as ``mine_transactions`` (mean), by shards of items: a shard gets, for each conditional basket, the prefix that ends with the
-    last item the shard owns, and grows the itemsets that end there. Shards are independent; each holds only its own prefixes."""
+    last item the shard owns, and grows the itemsets that end there. Shards are independent; each holds only its own prefixes.
+
+    A shard is one end item of one probe. One with more than SHARD_BASKETS baskets is no task of its own: the supports of what ends there are
+    added up over parts of its baskets, so a hot probe or item spreads.
+    """
     import pandas as pd
 
     wanted = expand_probes(probes)
-    flist = cut(frequent_items(tx, min_support))
-    baskets, sales = conditional_baskets(tx, wanted, flist)
+    flist, n_items = _counted(frequent_items(tx, min_support))
+    baskets, sales = conditional_baskets(tx, wanted, flist, n_items)
     own = cut(sales.groupBy("probe").agg(F.count("*").alias("support"), F.sum("psale").alias("total")).withColumn("probe_m", _measure("avg")).select("probe", "probe_m"))
     ordered = baskets.groupBy("probe", "tid").agg(F.first("psale").alias("psale"), F.array_sort(F.collect_list(F.struct("rank", "item"))).alias("items"))
-    ends = ordered.select("probe", "psale", F.posexplode("items").alias("at", "end"), "items")
-    # a shard is a probe and an end item modulo the groups
-    rows = ends.select("probe", F.pmod(F.col("end.rank"), F.lit(groups)).alias("shard"), "psale", F.col("end.item").alias("last"), F.transform(F.slice("items", 1, F.col("at")), lambda x: x["item"]).alias("before"))
+    ends = ordered.select("probe", "tid", "psale", F.posexplode("items").alias("at", "end"), "items")
+    prefix = F.transform(F.slice("items", 1, F.col("at")), lambda x: x["item"])
+    rows = ends.select("probe", "tid", "psale", F.pmod(F.col("end.rank"), F.lit(groups)).alias("shard"), F.col("end.item").alias("last"), prefix.alias("before"))
+    sizes = rows.groupBy("probe", "last").agg(F.count("*").alias("n")).filter(F.col("n") >= min_support)
+    rows = cut(rows.join(sizes, ["probe", "last"]))
 
     def grow(pdf: pd.DataFrame) -> pd.DataFrame:
         out = []
@@ -216,6 +231,27 @@ def mine_by_item_groups(tx: DataFrame, probes: list[list[str]], min_support: int
             extend([last], [(list(b), int(s)) for b, s in zip(part["before"], part["psale"])])
         return pd.DataFrame(out, columns=["probe", "items", "support", "total"])
 
-    found = rows.groupBy("probe", "shard").applyInPandas(grow, "probe string, items string, support long, total long").join(F.broadcast(own), "probe").withColumn("m", _measure("avg"))
+    light = rows.filter(F.col("n") <= SHARD_BASKETS).groupBy("probe", "shard", "last").applyInPandas(grow, "probe string, items string, support long, total long")
+    # subsets of the prefix, the end item last, counted by an aggregate over all baskets
+    heavy = rows.filter(F.col("n") > SHARD_BASKETS).select("probe", "psale", F.explode(_endings(F.col("before"), F.col("last"), max_items)).alias("items"))
+    heavy = heavy.groupBy("probe", "items").agg(F.count("*").alias("support"), F.sum("psale").cast("long").alias("total")).filter(F.col("support") >= min_support)
+    found = light.unionByName(heavy).join(small(own, len(wanted)), "probe").withColumn("m", _measure("avg"))
     passed = found.filter(grad.test(F.col("m"), F.col("probe_m")))
     return passed.select("probe", sorted_name(F.col("items")).alias("itemset"), "support", "m", "probe_m", grad.value(F.col("m"), F.col("probe_m")).alias("gradient"))
+
+
+def _endings(before: Column, last: Column, max_items: int) -> Column:
+    """Names of all itemsets of at most ``max_items`` items that end with ``last`` and take the others from ``before``."""
+    sets = F.array(F.array(last))
+    out = sets
+    for _ in range(max_items - 1):
+        # put each earlier item in front of the sets that start behind it
+        sets = F.flatten(F.transform(sets, lambda x: F.transform(_earlier(before, x, last), lambda y: F.concat(F.array(y), x))))
+        out = F.concat(out, sets)
+    return F.transform(out, lambda x: F.array_join(x, SEPARATOR))
+
+
+def _earlier(before: Column, chosen: Column, last: Column) -> Column:
+    """Items of ``before`` that stand ahead of the first of ``chosen``."""
+    at = F.array_position(before, chosen[0])
+    return F.when(F.size(chosen) == 1, before).otherwise(F.slice(before, 1, F.greatest(at.cast("int") - 1, F.lit(0))))

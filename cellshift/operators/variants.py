@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import quantinfo as Q
@@ -103,6 +103,44 @@ def bound_tightness(df: DataFrame, spec: CubeSpec, k: int) -> DataFrame:
     return base.enc.decode(cells.join(exact, base.enc.keys)).select(*spec.dims, "bound", "exact", (F.col("bound") / F.col("exact")).alias("ratio"))
 
 
+def exactness(found: DataFrame, truth: DataFrame) -> DataFrame:
+    """``precision``, ``recall`` and ``pairs`` of coded pairs against those of another search; both are 1 where the answer is complete and exact."""
+    on = [c for c in truth.columns if c.startswith(("g_k", "p_k"))]
+    both = found.select(*on).distinct().withColumn("_f", F.lit(1)).join(truth.select(*on).distinct().withColumn("_t", F.lit(1)), on, "full_outer")
+    n = both.agg(F.count("_f").alias("f"), F.count("_t").alias("t"), F.count_if(F.col("_f").isNotNull() & F.col("_t").isNotNull()).alias("b"))
+    share = lambda x: F.when(F.col(x) > 0, F.col("b") / F.col(x)).otherwise(1.0)
+    return n.select(share("f").alias("precision"), share("t").alias("recall"), F.col("f").alias("pairs"))
+
+
+def spent(spark: SparkSession) -> dict[str, int]:
+    """Totals of the application's stages so far: bytes shuffled, bytes spilled, CPU nanoseconds, and the largest execution memory of a task."""
+    jvm, gateway = spark._jvm, spark.sparkContext._gateway
+    none = jvm.java.util.ArrayList()
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(none, False, False, gateway.new_array(jvm.double, 0), none)
+    total = {"shuffle_read": 0, "shuffle_write": 0, "spilled": 0, "cpu_ns": 0, "peak_task_memory": 0}
+    for i in range(stages.size()):
+        x = stages.apply(i)
+        total["shuffle_read"] += x.shuffleReadBytes()
+        total["shuffle_write"] += x.shuffleWriteBytes()
+        total["spilled"] += x.diskBytesSpilled()
+        total["cpu_ns"] += x.executorCpuTime()
+        total["peak_task_memory"] = max(total["peak_task_memory"], x.peakExecutionMemory())
+    return total
+
+
+def cost_resources(spark: SparkSession, run) -> dict[str, int]:
+    """What a search costs in shuffle, spill, CPU and memory: ``run`` is called, its coded pairs are counted, and the totals are subtracted."""
+    before = spent(spark)
+    pairs = run().coded.count()
+    after = spent(spark)
+    return {"pairs": pairs} | {k: v - before[k] if k != "peak_task_memory" else v for k, v in after.items()}
+
+
+def quick_look(df: DataFrame, spec: CubeSpec, k: int, probe: Probe, grad: Gradient, fraction: float, seed: int = 1) -> MineResult:
+    """The live-set search on a random sample of the rows with the count threshold scaled down: an approximate answer, for a first look."""
+    return mine_live_set(df.sample(fraction, seed), spec, Significance.count(max(1, round(k * fraction))), probe, grad)
+
+
 def cost_comparison(df, spec: CubeSpec, sig: Significance, probe: Probe, grad: Gradient, **options) -> dict:
     """Cost model of the two searches: cells explored, revisits ``rp`` of the per-probe search, overhead ``ovhd`` of set processing per cell, and
     the predicted (rp / (1 + ovhd)) and measured speed-up. Times are of whole calls to a count of the pairs."""
@@ -124,8 +162,4 @@ def cost_comparison(df, spec: CubeSpec, sig: Significance, probe: Probe, grad: G
     return {"probes": mined.probes.count(), "pairs": pairs, "cells_set": mined.cells_explored, "cells_loop": loop.cells_explored, "rp": rp, "ovhd": ovhd, "seconds_set": set_s, "seconds_loop": loop_s, "speedup_predicted": rp / (1 + ovhd), "speedup_measured": loop_s / set_s}
 
 
-def cost_rows(result: MineResult) -> DataFrame:
-    return result.stats
-
-
-__all__ = ["PruneFlags", "bound_tightness", "cost_comparison", "drill", "mutate", "named_pairs", "roll_up_cell", "similar_range_join", "sparsity", "top_gradients"]
+__all__ = ["PruneFlags", "bound_tightness", "cost_comparison", "cost_resources", "drill", "exactness", "mutate", "named_pairs", "quick_look", "roll_up_cell", "similar_range_join", "sparsity", "top_gradients"]

@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import lattice as L
@@ -269,6 +269,14 @@ def htree_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hypertree.htree_stats(_tree(spark, sf_dir))
 
 
+def htree_side_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes of one level and label in the order of their queue."""
+    nodes = hypertree.htree_nodes(_tree(spark, sf_dir)).filter("level > 0")
+    linked = hypertree.side_links(nodes, 8).withColumn("path", F.array_join("path", "/"))
+    place = F.row_number().over(Window.partitionBy("level", "label").orderBy("path"))
+    return linked.select("level", "label", "path", place.alias("place"), F.col("cnt").cast("long").alias("cnt"))
+
+
 def htree_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Two halves of the rows as two sets of base cells, merged: the same base cells."""
     base = _tree(spark, sf_dir)
@@ -373,7 +381,7 @@ def sparsity(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- transactions ---------------------------------------------------------------------------------------------------------------------
 
 BASKETS_SQL = "tx AS (SELECT l_orderkey AS tid, p_brand AS item, CAST(sum(CAST(round(l_extendedprice * 100) AS BIGINT)) AS BIGINT) AS price FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1, 2)"
-PROBES = [["Brand#1"], ["Brand#2"]]
+PROBES = [[f"Brand#{i}"] for i in range(1, 26)]  #: every brand
 
 
 def tx_frequent_items(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -386,7 +394,7 @@ def tx_probe_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tree.select("path", F.col("depth").cast("long").alias("depth"), F.col("count").cast("long").alias("count"), F.col("psum").cast("long").alias("psum"))
 
 
-def _tx(agg: str, theta: str, v: float, probes=PROBES, subsets: bool = False, bins: int = 0, shards: bool = False, max_items: int = 2):
+def _tx(agg: str, theta: str, v: float, probes=PROBES, subsets: bool = False, bins: int = 0, shards: bool = False, max_items: int = 3):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         tx = views.baskets(spark, sf_dir)
         if shards:
@@ -397,16 +405,18 @@ def _tx(agg: str, theta: str, v: float, probes=PROBES, subsets: bool = False, bi
 
 
 def tx_sql(agg: str, test: str, probes: list[list[str]] = PROBES) -> str:
-    """Companion itemsets of one and two items by self-joins."""
+    """Companion itemsets of one to three items by self-joins."""
     m = {"avg": "CAST(total AS DOUBLE) / support", "sum": "CAST(total AS DOUBLE)", "count": "CAST(support AS DOUBLE)"}[agg]
-    names = ["|".join(sorted(p)) for p in probes]
-    held = " UNION ALL ".join(f"SELECT '{n}' AS probe, tid, sum(price) AS psale FROM tx WHERE item IN ({', '.join(repr(x) for x in p)}) GROUP BY tid HAVING count(*) = {len(p)}" for n, p in zip(names, probes))
-    return f"""WITH {BASKETS_SQL}, sales AS ({held}), own AS (
+    parts = ", ".join(f"('{'|'.join(sorted(p))}', '{x}', {len(p)})" for p in probes for x in p)
+    step = "JOIN co {y} ON {x}.probe = {y}.probe AND {x}.tid = {y}.tid AND {x}.item < {y}.item"
+    return f"""WITH {BASKETS_SQL}, sales AS (
+  SELECT probe, tid, sum(price) AS psale FROM tx JOIN (VALUES {parts}) q(probe, p_item, size) ON item = p_item GROUP BY probe, tid HAVING count(*) = max(size)), own AS (
   SELECT probe, {m} AS probe_m FROM (SELECT probe, count(*) AS support, sum(psale) AS total FROM sales GROUP BY probe)), good AS (
   SELECT item FROM tx GROUP BY item HAVING count(*) >= 20), co AS (
   SELECT probe, tid, psale, item FROM sales JOIN tx USING (tid) JOIN good USING (item) WHERE NOT list_contains(string_split(probe, '|'), item)), sets AS (
   SELECT probe, item AS itemset, count(*) AS support, sum(psale) AS total FROM co GROUP BY 1, 2 UNION ALL
-  SELECT a.probe, a.item || '|' || b.item, count(*), sum(a.psale) FROM co a JOIN co b ON a.probe = b.probe AND a.tid = b.tid AND a.item < b.item GROUP BY 1, 2)
+  SELECT a.probe, a.item || '|' || b.item, count(*), sum(a.psale) FROM co a {step.format(x="a", y="b")} GROUP BY 1, 2 UNION ALL
+  SELECT a.probe, a.item || '|' || b.item || '|' || c.item, count(*), sum(a.psale) FROM co a {step.format(x="a", y="b")} {step.format(x="b", y="c")} GROUP BY 1, 2)
 SELECT probe, itemset, CAST(support AS BIGINT) AS support, {m} AS m, probe_m, {m} / probe_m AS gradient FROM sets JOIN own USING (probe) WHERE support >= 20 AND {m} {test} * probe_m"""
 
 
@@ -440,7 +450,7 @@ def tx_count_reference(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _stats(spark: SparkSession, sf_dir: str) -> miner.MineResult:
-    return miner.mine_live_set(views.sales10(spark, sf_dir), d4(), Significance.count(100), ASIA, Gradient.ratio(">=", 1.1), count_pairs=True)
+    return miner.mine_live_set(views.sales10(spark, sf_dir), d4(), Significance.count(100), ASIA, Gradient.ratio(">=", 1.1))
 
 
 def cost_cells_explored(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -461,7 +471,7 @@ def cost_live_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def cost_speedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    got = variants.cost_comparison(views.sales10(spark, sf_dir), d4(), Significance.count(100), ASIA.limit(3), Gradient.ratio(">=", 1.1))
+    got = variants.cost_comparison(views.sales10(spark, sf_dir), d4(), Significance.count(100), ASIA, Gradient.ratio(">=", 1.1))
     return spark.createDataFrame([(k, float(v)) for k, v in got.items()], "measure string, value double")
 
 
@@ -469,15 +479,47 @@ def cost_pairs_by_relation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mined(Gradient.ratio(">=", 1.1), k=10)(spark, sf_dir).groupBy("relation").agg(F.count("*").alias("pairs"))
 
 
+def cost_exactness(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Precision and recall of the set search against the whole cube."""
+    base = iceberg.base_cells(views.sales10(spark, sf_dir), d4())
+    args = (base, d4(), Significance.count(100), ASIA, Gradient.ratio(">=", 1.1))
+    return variants.exactness(miner.mine_live_set(*args).coded, baselines.mine_materialized(*args).coded)
+
+
+def cost_resources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shuffle, spill, CPU and task memory of the set search and of the whole cube."""
+    base = iceberg.base_cells(views.sales10(spark, sf_dir), d4())
+    args = (base, d4(), Significance.count(100), ASIA, Gradient.ratio(">=", 1.1))
+    rows = []
+    for name, run in (("set", miner.mine_live_set), ("materialized", baselines.mine_materialized)):
+        rows += [(name, k, int(v)) for k, v in variants.cost_resources(spark, lambda run=run: run(*args)).items()]
+    return spark.createDataFrame(rows, "search string, measure string, value long")
+
+
+def _sweep(name: str, values: tuple | None = None, searches: tuple = ("set", "per_probe_loop"), dims: int = 10):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        from . import experiments
+
+        table, spec = experiments.generated(spark, dims)
+        return experiments.run_sweep(spark, name, table, spec, values, searches)
+
+    return run
+
+
+def sample_quick_look(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A first look at a tenth of the rows."""
+    return variants.quick_look(views.sales10(spark, sf_dir), d4(), 100, ASIA, Gradient.ratio(">=", 1.1), 0.1).pairs
+
+
 def generator_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = datagen.generate_cells(spark, 10_000)
     return g.agg(F.count("*").alias("rows"), *[F.countDistinct(f"d{i}").alias(f"card{i}") for i in range(1, 11)], F.min("measure").alias("low"), F.max("measure").alias("high"))
 
 
 def generator_gradient(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The set search on generated rows: planted means give real changes."""
-    g = datagen.generate_cells(spark, 5_000, m=5)
-    return miner.mine_live_set(g, CubeSpec(tuple(f"d{i}" for i in range(1, 6)), "measure"), Significance.count(50), Probe.where("true").limit(20), Gradient.ratio(">=", 1.2)).pairs
+    """The set search on the evaluation's table: 10,000 generated rows of ten dimensions, 50 probes."""
+    g = datagen.generate_cells(spark, 10_000)
+    return miner.mine_live_set(g, CubeSpec(tuple(f"d{i}" for i in range(1, 11)), "measure"), Significance.count(10), Probe.where("true").limit(50), Gradient.ratio(">=", 1.2)).pairs
 
 
 def stream_window_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -550,7 +592,7 @@ METHODS: dict[str, tuple] = {
     "gradient_ratio_gt": (mined(Gradient.ratio(">", 1.1)), pairs_sql("g_m > 1.1 * p_m")),
     "gradient_ratio_le": (mined(Gradient.ratio("<=", 0.9)), pairs_sql("g_m <= 0.9 * p_m")),
     "gradient_ratio_lt": (mined(Gradient.ratio("<", 0.9)), pairs_sql("g_m < 0.9 * p_m")),
-    "gradient_per_probe": (mined(Gradient.ratio(">=", 1.1), probe=ASIA.limit(4), how=partial(baselines.mine_per_probe, mode="loop")), pairs_sql(_GE, probe="c_region = 'ASIA' QUALIFY row_number() OVER (ORDER BY m) <= 4")),
+    "gradient_per_probe": (mined(Gradient.ratio(">=", 1.1), how=partial(baselines.mine_per_probe, mode="loop")), pairs_sql(_GE)),
     "gradient_per_probe_batched": (mined(Gradient.ratio(">=", 1.1), how=partial(baselines.mine_per_probe, mode="batched")), pairs_sql(_GE)),
     "gradient_directed": (mined(Gradient.ratio(">=", 1.1), how=baselines.mine_directed), pairs_sql(_GE)),
     "gradient_materialized": (mined(Gradient.ratio(">=", 1.1), how=baselines.mine_materialized), pairs_sql(_GE)),
@@ -560,8 +602,13 @@ METHODS: dict[str, tuple] = {
     "gradient_ablate_setwide_only": (mined(Gradient.ratio(">=", 1.1), prune=PruneFlags(setwide=True)), pairs_sql(_GE)),
     "gradient_ablate_nobins": (lambda spark, d: miner.mine_live_set(views.sales10(spark, d), d4(bins=0), Significance.count(100), ASIA, Gradient.ratio(">=", 1.1)).pairs, pairs_sql(_GE)),
     "gradient_ablate_exact_bound": (mined(Gradient.ratio(">=", 1.1), prune=PruneFlags(exact_bound=True)), pairs_sql(_GE)),
-    "gradient_live_array": (mined(Gradient.ratio(">=", 1.1), layout="array", probe=ASIA.limit(60)), pairs_sql(_GE, probe="c_region = 'ASIA' QUALIFY row_number() OVER (ORDER BY m) <= 60")),
-    "gradient_live_bitmap": (mined(Gradient.ratio(">=", 1.1), layout="bitmap", probe=ASIA.limit(60)), pairs_sql(_GE, probe="c_region = 'ASIA' QUALIFY row_number() OVER (ORDER BY m) <= 60")),
+    "gradient_live_array": (mined(Gradient.ratio(">=", 1.1), layout="array"), pairs_sql(_GE)),
+    "gradient_live_bitmap": (mined(Gradient.ratio(">=", 1.1), layout="bitmap"), pairs_sql(_GE)),
+    "gradient_hypertree": (mined(Gradient.ratio(">=", 1.1), strategy="hypertree"), pairs_sql(_GE)),
+    "gradient_levels": (mined(Gradient.ratio(">=", 1.1), strategy="levels"), pairs_sql(_GE)),
+    "gradient_levels_then_branches": (mined(Gradient.ratio(">=", 1.1), ship_rows=250), pairs_sql(_GE)),
+    "gradient_ablate_nothreshold": (mined(Gradient.ratio(">=", 1.1), prune=PruneFlags(threshold=False)), pairs_sql(_GE)),
+    "gradient_upward_rule": (mined(Gradient.ratio("<=", 20), agg="count", how=baselines.mine_upward), pairs_sql("g_m <= 20.0 * p_m", agg="count", only=_ANC)),
     "gradient_quantile_bins": (mined(Gradient.ratio(">=", 1.1), edge_kind="quantile"), pairs_sql(_GE)),
     "gradient_ancestors": (mined(Gradient.ratio(">=", 1.1), k=10, relations=["ancestor"]), pairs_sql(_GE, k=10, only=_ANC)),
     "gradient_descendants": (mined(Gradient.ratio(">=", 1.1), k=10, relations=["specialisation"]), pairs_sql(_GE, k=10, only=_DESC)),
@@ -604,6 +651,7 @@ METHODS: dict[str, tuple] = {
     "htree_conditional_header": (_header({"ship_year": "2000"}), header_sql(TREE[:3], "ship_year = '2000'")),
     "htree_headers_of_level": (htree_headers_of_level, f"WITH {SALES_SQL} " + " UNION ALL ".join(f"SELECT ship_year AS of, '{d}' AS dim, {d} AS value, count(*) AS cnt, CAST(sum(cents) AS BIGINT) AS sum FROM sales10 GROUP BY ship_year, {d}" for d in TREE[:3])),
     "htree_rollup_level": (htree_rollup_level, f"WITH {SALES_SQL} SELECT c_region, s_region, count(*) AS cnt, CAST(sum(cents) AS BIGINT) AS sum FROM sales10 GROUP BY ALL"),
+    "htree_side_links": (htree_side_links, f"SELECT level, label, path, CAST(row_number() OVER (PARTITION BY level, label ORDER BY path) AS INTEGER) AS place, cnt FROM ({_NODES_SQL}) WHERE level > 0"),
     "htree_shortcut_flag": (htree_shortcut_flag, None),
     "htree_to_base": (htree_to_base, _BASE_SQL),
     "htree_insert": (htree_insert, _BASE_SQL),
@@ -634,6 +682,9 @@ SELECT path, pos AS depth, count(*) AS count, CAST(sum(psale) AS BIGINT) AS psum
     "cost_live_sizes": (cost_live_sizes, None),
     "cost_speedup": (cost_speedup, None),
     "cost_pairs_by_relation": (cost_pairs_by_relation, f"SELECT relation, count(*) AS pairs FROM ({pairs_sql(_GE, k=10)}) GROUP BY relation"),
+    "cost_exactness": (cost_exactness, f"SELECT CAST(1.0 AS DOUBLE) AS precision, CAST(1.0 AS DOUBLE) AS recall, count(*) AS pairs FROM ({pairs_sql(_GE)})"),
+    "cost_resources": (cost_resources, None),
+    "sample_quick_look": (sample_quick_look, None),
     "generator_profile": (generator_profile, None),
     "generator_gradient": (generator_gradient, None),
     "stream_window_cells": (stream_window_cells, f"WITH {_WINDOWS_SQL} SELECT start, event_type, cnt, sum, mn, mx FROM w"),

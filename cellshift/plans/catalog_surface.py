@@ -259,6 +259,7 @@ SURFACE: dict[str, tuple] = {
     "op_scan_range": (lambda s, d: s.range(5, 50, 5), "SELECT range AS id FROM range(5, 50, 5)"),
     "op_sink_bucketed": (sink_bucketed, "SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1"),
     "op_sink_noop": (sink_noop, "SELECT count(*) AS n FROM lineitem"),
+    "op_sink_memory": (_stream(lambda spark, e, d: e.select("event_id", "event_type")), "SELECT event_id, event_type FROM events"),
     "op_sink_partitioned": (sink_partitioned_pairs, f"WITH {SALES_SQL} SELECT returnflag, ptype, count(*) AS n, CAST(sum(cents) AS BIGINT) AS total FROM sales10 GROUP BY 1, 2"),
     # --- projection
     "op_project_select": (exprs("lineitem", "l_orderkey", "l_partkey"), "SELECT l_orderkey, l_partkey FROM lineitem"),
@@ -343,7 +344,7 @@ SURFACE: dict[str, tuple] = {
     "op_win_topk_per_group": (q("orders", lambda t: t.withColumn("r", F.row_number().over(Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey"))).filter("r <= 3").select("o_orderpriority", "o_orderkey", "r")), "SELECT o_orderpriority, o_orderkey, CAST(row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS INTEGER) AS r FROM orders QUALIFY r <= 3"),
     # --- sorting
     "op_sort_global": (q("orders", lambda t: t.select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey")), "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey"),
-    "op_sort_nulls": (q("orders", lambda t: t.select("o_orderkey", F.nullif("o_orderstatus", F.lit("F")).alias("s")).orderBy(F.col("s").asc_nulls_last(), "o_orderkey").limit(2000)), "SELECT o_orderkey, nullif(o_orderstatus, 'F') AS s FROM orders ORDER BY s ASC NULLS LAST, o_orderkey LIMIT 2000"),
+    "op_sort_nulls": (q("orders", lambda t: t.select("o_orderkey", F.nullif("o_orderstatus", F.lit("F")).alias("s")).orderBy(F.col("s").asc_nulls_last(), "o_orderkey")), "SELECT o_orderkey, nullif(o_orderstatus, 'F') AS s FROM orders ORDER BY s ASC NULLS LAST, o_orderkey"),
     "op_sort_limit": (q("orders", lambda t: t.select("o_orderkey").orderBy("o_orderkey").limit(10)), "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 10"),
     "op_sort_offset": (q("orders", lambda t: t.select("o_orderkey").orderBy("o_orderkey").offset(100).limit(10)), "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 10 OFFSET 100"),
     "op_sort_topk": (q("orders", lambda t: t.select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(25)), "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25"),

@@ -2,17 +2,17 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.lineage import shared_folder
+
 
 def scratch(spark: SparkSession) -> str:
-    """A new folder below the checkpoint folder, which all executors share; a temporary one only where none is named."""
-    base = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="cellshift")
-    return f"{base}/scratch-{uuid.uuid4().hex}"
+    """A new folder below the checkpoint folder, which all executors share."""
+    return f"{shared_folder(spark)}/scratch-{uuid.uuid4().hex}"
 
 
 def save(df: DataFrame, path: str, fmt: str = "parquet", partition_by: list[str] | None = None, mode: str = "overwrite", **options) -> None:
