@@ -24,10 +24,15 @@ BUCKET_BYTES = 32 << 20  #: target size of a bucket that one task holds in memor
 SEED = 20260
 
 
+def highest(key: Column, shards: int, seed: int = SEED) -> Column:
+    """(h, i): the highest seeded hash of (key, shard) and its shard; a loop in the row, as forty hashes side by side make code that takes the
+    compiler more memory than the data takes."""
+    return F.array_max(F.transform(F.sequence(F.lit(0), F.lit(shards - 1)), lambda i: F.struct(F.xxhash64(key, i, F.lit(seed)).alias("h"), i.alias("i"))))
+
+
 def rendezvous(key: Column, shards: int, seed: int = SEED) -> Column:
     """Shard with the highest seeded hash of (key, shard): adding a shard moves rows only into the new one."""
-    best = F.greatest(*[F.struct(F.xxhash64(key, F.lit(i), F.lit(seed)).alias("h"), F.lit(i).alias("i")) for i in range(shards)]) if shards > 1 else F.struct(F.lit(0).alias("h"), F.lit(0).alias("i"))
-    return best["i"]
+    return highest(key, shards, seed)["i"]
 
 
 def record_size(text: Column) -> Column:
@@ -56,11 +61,10 @@ def shuffled(records: DataFrame, payload: list[str], m: list[int], shards: int,
     key = F.col("doc_id")
     own = F.xxhash64(*[c for c in payload if c != "text"], "_copy", F.lit(seed + 1))
     many = F.element_at(F.array(*[F.lit(x) for x in m]), F.col("_shard") + 1)
-    place = records.withColumn("_shard", rendezvous(key, shards, seed)).withColumn("_bucket", F.pmod(own, many).cast("int"))
+    place = records.withColumn("_won", highest(key, shards, seed)).withColumn("_shard", F.col("_won.i")).withColumn("_bucket", F.pmod(own, many).cast("int"))
     grown = F.xxhash64(key, F.lit(shards), F.lit(seed))
     # grown: only the new shard's hash can beat the winner among the old ones
-    winner = F.greatest(*[F.xxhash64(key, F.lit(i), F.lit(seed)) for i in range(shards)]) if shards > 1 else F.xxhash64(key, F.lit(0), F.lit(seed))
-    grown_shard = F.when(grown > winner, F.lit(shards)).otherwise(F.col("_shard")) if more else F.lit(None).cast("int")
+    grown_shard = F.when(grown > F.col("_won.h"), F.lit(shards)).otherwise(F.col("_shard")) if more else F.lit(None).cast("int")
     record = F.struct(*payload, grown_shard.cast("int").alias("grown_shard"))
     # a fixed number of partitions and a fixed order of buckets in each make the draws of the shuffle repeatable, on a retry as well
     dealt = place.select("_shard", "_bucket", record.alias("_rec")).repartition(sum(m), "_shard", "_bucket")
