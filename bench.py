@@ -41,7 +41,12 @@ def main() -> None:
     # the evaluation's table: 10,000 generated rows of ten dimensions, 50 probes, base cells shared by all its searches
     g10 = CubeSpec(tuple(f"d{i}" for i in range(1, 11)), "measure")
     made = iceberg.base_cells(datagen.generate_cells(spark, 10_000), g10)
-    gen = (made, g10, Significance.count(10), Probe.where("true").limit(50), Gradient.ratio(">=", 1.2))
+    gen = [made, g10, Significance.count(10), None, Gradient.ratio(">=", 1.2)]
+
+    def share_probes():
+        gen[3] = miner.probes_of(made, gen[2], Probe.where("true").limit(50))
+        return gen[3][1]
+
     miner.mine_live_set(sales, CubeSpec(("c_region", "ptype"), "cents"), sig, Probe.where("c_region = 'ASIA'"), grad).coded.count()
     queries = {
         "star_base_cells": lambda: iceberg.base_cells(sales, CubeSpec(d6, "cents")).rows,
@@ -51,6 +56,7 @@ def main() -> None:
         "live_set_288_probes": lambda: mined("live_set_288_probes", miner.mine_live_set, sales, CubeSpec(d6, "cents"), sig, probe, grad),
         "directed_288_probes": lambda: mined("directed_288_probes", baselines.mine_directed, sales, CubeSpec(d6, "cents"), sig, probe, grad),
         "materialized_288_probes": lambda: mined("materialized_288_probes", baselines.mine_materialized, sales, CubeSpec(d6, "cents"), sig, probe, grad),
+        "generator_probe_cells": share_probes,
         "generator_live_set_50_probes": lambda: mined("generator_live_set_50_probes", miner.mine_live_set, *gen),
         "generator_per_probe_50_loop": lambda: mined("generator_per_probe_50_loop", baselines.mine_per_probe, *gen, mode="loop"),
         "generator_per_probe_50_batched": lambda: mined("generator_per_probe_50_batched", baselines.mine_per_probe, *gen, mode="batched"),

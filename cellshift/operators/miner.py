@@ -392,8 +392,10 @@ def _exact_bounds(base: BaseCells, cells: DataFrame, owner: list[str], k: int) -
     return out.withColumn("_ub", F.least(F.coalesce("_u", "_ub"), F.col("_ub"))).withColumn("_lb", F.greatest(F.coalesce("_l", "_lb"), F.col("_lb"))).drop("_u", "_l")
 
 
-def probes_of(base: BaseCells, sig: Significance, probe: Probe) -> tuple[DataFrame, int]:
-    """Probe cells as a table, and their number."""
+def probes_of(base: BaseCells, sig: Significance, probe: Probe | tuple[DataFrame, int]) -> tuple[DataFrame, int]:
+    """Probe cells as a table, and their number; what an earlier call gave is taken as it is, so several searches can share it."""
+    if isinstance(probe, tuple):
+        return probe
     table, seen = cut_counted(probe_cells(base, sig, probe), F.count(F.lit(1)).alias("n"))
     return table, seen["n"]
 
@@ -402,7 +404,7 @@ def mine_live_set(
     df: DataFrame | BaseCells,
     spec: CubeSpec,
     sig: Significance,
-    probe: Probe,
+    probe: Probe | tuple[DataFrame, int],
     grad: Gradient | list[Gradient],
     relations=None,
     within_dims: list[str] | None = None,

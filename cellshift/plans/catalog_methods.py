@@ -685,9 +685,18 @@ SELECT path, pos AS depth, count(*) AS count, CAST(sum(psale) AS BIGINT) AS psum
     "cost_exactness": (cost_exactness, f"SELECT CAST(1.0 AS DOUBLE) AS precision, CAST(1.0 AS DOUBLE) AS recall, count(*) AS pairs FROM ({pairs_sql(_GE)})"),
     "cost_resources": (cost_resources, None),
     "sample_quick_look": (sample_quick_look, None),
+    # the evaluation at its own ten dimensions: all settings are in experiments.SWEEPS, a query runs the ends and the middle
+    "sweep_probes": (_sweep("probes", (1, 50, 1000)), None),
+    "sweep_significance": (_sweep("significance", (10, 100, 1000)), None),
+    "sweep_gradient": (_sweep("gradient", (1.1, 1.4, 3.0)), None),
+    "sweep_tuples": (_sweep("tuples", (5_000, 20_000)), None),
     "generator_profile": (generator_profile, None),
     "generator_gradient": (generator_gradient, None),
     "stream_window_cells": (stream_window_cells, f"WITH {_WINDOWS_SQL} SELECT start, event_type, cnt, sum, mn, mx FROM w"),
     "stream_window_gradient": (stream_window_gradient, f"""WITH {_WINDOWS_SQL}, x AS (SELECT event_type, start, cnt, CAST(sum AS DOUBLE) / cnt AS m, lag(start) OVER o AS p_start, lag(CAST(sum AS DOUBLE) / cnt) OVER o AS p_m FROM w WINDOW o AS (PARTITION BY event_type ORDER BY start))
 SELECT event_type, start, p_start, cnt, m, p_m, m / p_m AS gradient FROM x WHERE m >= 1.1 * p_m"""),
 }
+
+#: Searches that grow every level by jobs of their own take longest; they come after the others.
+for _name in ("gradient_levels_then_branches", "gradient_levels", "gradient_live_array", "gradient_live_bitmap"):
+    METHODS[_name] = METHODS.pop(_name)

@@ -1,7 +1,7 @@
 """The parameter sweeps of the evaluation: the set search against the per-probe search while one parameter moves.
 
-``python -m cellshift.plans.experiments probes --values 1 10 50`` prints a table for the generator. Both searches start from the same base cells,
-so seconds compare the searches (probe cells included) and not the scan.
+``python -m cellshift.plans.experiments probes --values 1 10 50`` prints a table for the generator. All searches of a setting start from the same base
+cells and the same probe cells (the first step of both methods); ``probe_seconds`` is the time of that step, ``seconds`` that of the search.
 """
 
 from __future__ import annotations
@@ -50,7 +50,7 @@ SWEEPS = {
     "gradient": Sweep("v", (1.1, 1.2, 1.4, 1.6, 2.0, 3.0)),
     "tuples": Sweep("rows", (5_000, 10_000, 15_000, 20_000), probes=100, k=None),
 }
-SCHEMA = "experiment string, moves string, setting double, search string, rows long, probes long, k long, v double, pairs long, cells_explored long, seconds double"
+SCHEMA = "experiment string, moves string, setting double, search string, rows long, probes long, k long, v double, pairs long, cells_explored long, probe_seconds double, seconds double"
 
 
 def run_sweep(spark: SparkSession, name: str, table: Callable[[int], DataFrame], spec: CubeSpec, values: Sequence | None = None, searches: Sequence[str] = ("set", "per_probe"), probe: Probe | None = None, sweep: Sweep | None = None) -> DataFrame:
@@ -59,18 +59,23 @@ def run_sweep(spark: SparkSession, name: str, table: Callable[[int], DataFrame],
     sweep = sweep or SWEEPS[name]
     out = []
     bases: dict[int, iceberg.BaseCells] = {}
+    shared: dict[tuple, tuple] = {}
     for value in sweep.values if values is None else values:
         here = sweep.at(value)
         if here.rows not in bases:
             bases[here.rows] = iceberg.base_cells(table(here.rows), spec)
         base = bases[here.rows]
         k = max(1, base.rows // 100) if here.k is None else here.k
+        if (here.rows, k, here.probes) not in shared:
+            began = time.perf_counter()
+            shared[here.rows, k, here.probes] = miner.probes_of(base, Significance.count(k), (probe or Probe.where("true")).limit(here.probes)), time.perf_counter() - began
+        probes, probe_seconds = shared[here.rows, k, here.probes]
         for search in searches:
             began = time.perf_counter()
-            got = SEARCHES[search](base, spec, Significance.count(k), (probe or Probe.where("true")).limit(here.probes), Gradient.ratio(">=", here.v))
+            got = SEARCHES[search](base, spec, Significance.count(k), probes, Gradient.ratio(">=", here.v))
             pairs = got.coded.count()
             seconds = time.perf_counter() - began
-            out.append((name, sweep.moves, float(value), search, base.rows, got.probes.count(), k, float(here.v), pairs, got.cells_explored, seconds))
+            out.append((name, sweep.moves, float(value), search, base.rows, probes[1], k, float(here.v), pairs, got.cells_explored, probe_seconds, seconds))
     return spark.createDataFrame(out, SCHEMA)
 
 
