@@ -6,6 +6,8 @@ from dataclasses import dataclass
 
 AGGREGATES = ("avg", "sum", "count", "max", "min")
 STAR = "*"
+#: Columns of the engine's own tables.
+RESERVED = frozenset("x w cnt sum mn mx pos neg m pid mask lead start bucket".split())
 
 
 @dataclass(frozen=True)
@@ -28,6 +30,8 @@ class CubeSpec:
         object.__setattr__(self, "dims", tuple(self.dims))
         if not self.dims or len(set(self.dims)) != len(self.dims):
             raise ValueError("dimensions must be distinct and at least one")
+        if RESERVED & set(self.dims):
+            raise ValueError(f"rename the dimensions {sorted(RESERVED & set(self.dims))}: the engine uses these names")
         if self.agg not in AGGREGATES:
             raise ValueError(f"agg must be one of {AGGREGATES}")
         if self.bins < 0 or (self.edges is not None and len(self.edges) != max(0, self.bins - 1)):

@@ -3,10 +3,12 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
+from cellshift.functions import lattice
 from cellshift.functions.constraints import ALL, ANY, Gradient, Probe, Significance
 from cellshift.model import CubeSpec
-from cellshift.operators import baselines, iceberg, miner, variants
+from cellshift.operators import baselines, branches, iceberg, miner, variants
 from cellshift.operators.miner import PruneFlags
 from tests import twin
 
@@ -95,11 +97,15 @@ def test_searches_agree(base, name):
 def test_loop_and_costs(base):
     rows, cells = base
     args = (cells, cells.spec, Significance.count(5), PROBE.limit(5), Gradient.ratio(">=", 1.5))
-    mined = miner.mine_live_set(*args, count_pairs=True)
-    loop, batched = baselines.mine_per_probe(*args, mode="loop"), baselines.mine_per_probe(*args, mode="batched")
-    assert found(loop) == found(batched) == found(mined)
-    assert loop.cells_explored == batched.cells_explored >= mined.cells_explored
+    mined = miner.mine_live_set(*args)
+    loop, batched, jobs = (baselines.mine_per_probe(*args, mode=m) for m in ("loop", "batched", "jobs"))
+    assert found(loop) == found(batched) == found(jobs) == found(mined)
+    assert loop.cells_explored == batched.cells_explored == jobs.cells_explored >= mined.cells_explored
     stats = mined.stats.collect()
+    assert all(r["inherited"] == r["dropped_setwide"] + r["dropped_dimension"] + r["live_total"] for r in stats)
+    # probes found once serve several searches
+    shared = miner.probes_of(cells, Significance.count(5), PROBE.limit(5))
+    assert found(miner.mine_live_set(*args[:3], shared, args[4])) == found(mined)
     assert sum(r["pairs"] for r in stats) == len(found(mined)) and stats[0]["cells_visited"] == 1
     # fewer cells where the thresholds are harder
     explored = [miner.mine_live_set(cells, cells.spec, Significance.count(k), PROBE, Gradient.ratio(">=", v)).cells_explored for k, v in ((3, 1.1), (8, 1.1), (3, 4.0))]
@@ -173,6 +179,98 @@ def test_edges(spark):
     assert miner.mine_live_set(zero, spec, Significance.count(1), PROBE, Gradient.ratio(">=", 0.0)).pairs.count() == 0
 
 
+#: Ways to share the work between distributed levels and branches inside tasks: (largest tiny lattice, base rows that a task takes).
+WAYS = {"one branch": (branches.TINY_WORK, None), "branches below the root": (0, None), "two levels, then branches": (0, 14), "levels only": (0, 0)}
+
+
+@pytest.fixture(scope="module")
+def dense(spark):
+    rows = table(3, 150)
+    return rows, iceberg.base_cells(spark.createDataFrame(rows, "a string, b string, c string, v long"), CubeSpec(DIMS, "v"))
+
+
+@pytest.mark.parametrize("way", list(WAYS))
+def test_branches_and_levels_agree(dense, monkeypatch, way):
+    rows, cells = dense
+    tiny, ship = WAYS[way]
+    monkeypatch.setattr(branches, "TINY_WORK", tiny)
+    sig, grad = Significance.count(6), Gradient.ratio(">=", 1.6)
+    want = brute(rows, 6, "avg", is_probe, ratio_test(">=", 1.6))
+    got = miner.mine_live_set(cells, cells.spec, sig, PROBE, grad, ship_rows=ship)
+    assert found(got) == want and got.cells_explored == 58
+    for flags in (PruneFlags(gradient=False), PruneFlags(dimension=False), PruneFlags(setwide=True, threshold=False), PruneFlags(exact_bound=True)):
+        assert found(miner.mine_live_set(cells, cells.spec, sig, PROBE, grad, prune=flags, ship_rows=ship)) == want, flags
+    some = miner.mine_live_set(cells, cells.spec, sig, PROBE, Gradient.ratio("<=", 0.8), relations=["descendant", "sibling"], ship_rows=ship)
+    assert found(some) == brute(rows, 6, "avg", is_probe, ratio_test("<=", 0.8), lambda g, p, r: r in ("descendant", "sibling"))
+    own = miner.mine_live_set(cells, cells.spec, sig, PROBE, grad, comparable="g_b = p_c AND g_b <> '*'", ship_rows=ship)
+    assert found(own) == brute(rows, 6, "avg", is_probe, ratio_test(">=", 1.6), lambda g, p, r: g[1] == p[2] != "*")
+
+
+def test_small_blocks_give_the_same_search(dense, monkeypatch):
+    """Blocks are an internal matter: with a few entries each the answer and the counts are the same (the constants are read in the driver's copy)."""
+    rows, cells = dense
+    sig, grad = Significance.count(6), Gradient.ratio(">=", 1.6)
+    keys, spec = cells.enc.keys, cells.spec
+    probes, n = miner.probes_of(cells, sig, PROBE)
+    task = branches.task_of(cells, sig, [grad], miner.Comparison(), PruneFlags(), cells.enc.full)
+    zero = [F.lit(0).cast("long").alias(f"q_{k}") for k in keys]
+    side = probes.select("pid", *[F.col(k).alias(f"p_{k}") for k in keys], F.col("cnt").alias("p_cnt"), F.col("m").alias("p_m"), *zero)
+    left, right = branches.root_rows(cells).toArrow(), side.toArrow()
+    whole = branches.search_bucket(task, left, right)
+    monkeypatch.setattr(branches, "EXPAND", 40)
+    monkeypatch.setattr(branches, "PAIRS", 7)
+    parts = branches.search_bucket(task, left, right)
+    rows_of = lambda t: sorted(map(str, t.to_pylist()))
+    assert n and spec.bins and rows_of(whole) == rows_of(parts)
+
+
+@pytest.mark.parametrize("shortcut", [True, False])
+def test_hyper_tree_search(dense, shortcut):
+    rows, cells = dense
+    flags = None if shortcut else PruneFlags(setwide=True)
+    got = miner.mine_live_set(cells, cells.spec, Significance.count(6), PROBE, Gradient.ratio(">=", 1.6), strategy="hypertree", prune=flags)
+    assert found(got) == brute(rows, 6, "avg", is_probe, ratio_test(">=", 1.6))
+    difference = miner.mine_live_set(cells, cells.spec, Significance.count(6), PROBE, Gradient.difference("<=", -5), strategy="hypertree")
+    assert found(difference) == brute(rows, 6, "avg", is_probe, lambda g, p: g <= p - 5)
+
+
+def test_climbing_to_ancestors(spark):
+    rows = table(5, 80)
+    df = spark.createDataFrame(rows, "a string, b string, c string, v long")
+    for agg, v in (("count", 4.0), ("sum", 3.0)):
+        got = baselines.mine_upward(df, CubeSpec(DIMS, "v", agg), Significance.count(4), PROBE, Gradient.ratio("<=", v))
+        assert found(got) == brute(rows, 4, agg, is_probe, ratio_test("<=", v), lambda g, p, r: r == "ancestor")
+    with pytest.raises(ValueError):
+        baselines.mine_upward(df, CubeSpec(DIMS, "v"), Significance.count(4), PROBE, Gradient.ratio("<=", 2))
+
+
+def test_measures_of_a_search(dense):
+    rows, cells = dense
+    args = (cells, cells.spec, Significance.count(6), PROBE, Gradient.ratio(">=", 1.6))
+    truth = baselines.mine_materialized(*args).coded
+    assert variants.exactness(miner.mine_live_set(*args).coded, truth).first()[:2] == (1.0, 1.0)
+    assert variants.exactness(truth.limit(7), truth).first()[1] < 1
+    spent = variants.cost_resources(cells.cells.sparkSession, lambda: miner.mine_live_set(*args))
+    assert spent["pairs"] == truth.count() and spent["cpu_ns"] > 0 and spent["shuffle_write"] > 0 and spent["spilled"] == 0
+
+
+def test_large_dictionaries_are_numbered_by_ranges(spark, monkeypatch):
+    rows = [(f"v{i % 37:02}" if i % 5 else None, i % 11, i) for i in range(200)]
+    df = spark.createDataFrame(rows, "p string, q int, v long")
+    spec = CubeSpec(("p", "q"), "v")
+    small = iceberg.base_cells(df, spec)
+    monkeypatch.setattr(lattice, "LITERAL_LABELS", 10)
+    large = iceberg.base_cells(df, spec)
+    assert small.enc.labels and large.enc.labels is None and small.enc.cards == large.enc.cards and small.edges == large.edges
+    sort = lambda d: sorted(map(tuple, d.select(*small.enc.keys, "cnt", "sum").collect()))
+    assert sort(small.cells) == sort(large.cells)
+
+
+def test_reserved_names_are_refused():
+    with pytest.raises(ValueError):
+        CubeSpec(("x", "y"), "v")
+
+
 def test_top_gradients_and_inspection(base):
     rows, cells = base
     pairs = miner.mine_live_set(cells, cells.spec, Significance.count(3), PROBE, Gradient.ratio(">=", 1.1)).pairs

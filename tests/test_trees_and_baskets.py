@@ -131,3 +131,14 @@ def test_filters_reach_the_scan(spark):
     df = spark.read.parquet(f"{SF}/lineitem.parquet").filter("l_quantity > 49").select("l_orderkey")
     text = mining_sql.formatted_plan(df)
     assert "PushedFilters: [IsNotNull(l_quantity), GreaterThan(l_quantity,49.0)]" in text and "ReadSchema: struct<l_orderkey:bigint,l_quantity:double>" in text
+
+
+def test_hot_shards_of_items_are_counted_by_an_aggregate(spark, monkeypatch):
+    rng = random.Random(12)
+    rows = [(t, x, rng.choice((2, 5, 9))) for t in range(120) for x in rng.sample("abcdefg", rng.randint(1, 5))]
+    tx = spark.createDataFrame(rows, "tid long, item string, price long")
+    args = (tx, [["a"], ["b"]], 4, Gradient.ratio(">=", 1.0))
+    want = sorted(map(tuple, transactions.mine_transactions(*args).collect()))
+    assert want and sorted(map(tuple, transactions.mine_by_item_groups(*args).collect())) == want
+    monkeypatch.setattr(transactions, "SHARD_BASKETS", 10)
+    assert sorted(map(tuple, transactions.mine_by_item_groups(*args).collect())) == want
