@@ -59,6 +59,7 @@ def main() -> None:
         "generator_probe_cells": share_probes,
         "generator_live_set_50_probes": lambda: mined("generator_live_set_50_probes", miner.mine_live_set, *gen),
         "generator_per_probe_50_loop": lambda: mined("generator_per_probe_50_loop", baselines.mine_per_probe, *gen, mode="loop"),
+        "generator_per_probe_50_jobs": lambda: mined("generator_per_probe_50_jobs", baselines.mine_per_probe, *gen, mode="jobs"),
         "generator_per_probe_50_batched": lambda: mined("generator_per_probe_50_batched", baselines.mine_per_probe, *gen, mode="batched"),
         "transactions_pairs": lambda: transactions.mine_transactions(views.baskets(spark, SF_DIR), [["Brand#1"], ["Brand#2"]], 20, Gradient.ratio(">=", 1.05), 2).count(),
     }

@@ -27,7 +27,8 @@ from .iceberg import BaseCells, mask_table
 
 SHIP_ROWS = 200_000  #: base rows below a cell that one task may search
 SHIP_LIVE = 100_000  #: live probes of a cell that one task may search
-TINY_WORK = 1 << 18  #: base rows times group-bys up to which the whole lattice is one branch
+TINY_WORK = 1 << 24  #: base rows times group-bys up to which the whole lattice is one branch,
+TINY_LIVE = 2_000  #: for so many probes
 BUCKET_WORK = 1 << 18  #: shipped rows, times the dimensions left to vary, aimed at in a task
 EXPAND = 1 << 20  #: row entries of one block of children
 PAIRS = 1 << 21  #: live pairs of one block

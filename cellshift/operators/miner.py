@@ -221,7 +221,7 @@ def search(
     fits = ships and base.rows <= ship_rows
     if each and not fits:
         raise ValueError("searches inside tasks need a base table that fits one")
-    tiny = fits and tree is None and base.rows * (n_probes if owned else 1) << bin(allowed).count("1") <= branches.TINY_WORK
+    tiny = fits and tree is None and n_probes <= branches.TINY_LIVE and base.rows * (n_probes if owned else 1) << bin(allowed).count("1") <= branches.TINY_WORK
     flagged = tree is not None and "topk_ok" in tree.columns
     task = branches.task_of(base, sig, gradients, how, flags, allowed, owned=owned, each=each, flagged=flagged, apex=fits and not each and not tiny)
     zero = [F.lit(0).cast("long").alias(f"q_{k}") for k in keys]
