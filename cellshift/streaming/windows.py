@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -32,13 +34,18 @@ def window_gradients(cells: DataFrame, grad: Gradient, k: int = 1, keys: tuple[s
     return rows.filter(F.col("p_m").isNotNull() & grad.test(F.col("m"), F.col("p_m"))).select(*keys, "start", "p_start", "cnt", "m", "p_m", grad.value(F.col("m"), F.col("p_m")).alias("gradient"))
 
 
-def run_to_table(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Run a stream over all it has now into a memory table (tests and small results) and return the table."""
+def run_to_table(stream: DataFrame, path: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
+    """Run a stream over all it has now into files below ``path``, which executors write, and return them as a table: no row reaches the driver.
+
+    ``append`` uses the file sink. A ``complete`` result still is a table of the driver's memory.
+    """
     spark = stream.sparkSession
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    if checkpoint:
-        writer = writer.option("checkpointLocation", checkpoint)
-    writer.start().awaitTermination()
+    writer = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", checkpoint or f"{path}-state")
+    if mode == "append":
+        writer.format("parquet").start(path).awaitTermination()
+        return spark.read.schema(stream.schema).parquet(path)
+    name = f"s_{uuid.uuid4().hex}"
+    writer.format("memory").queryName(name).start().awaitTermination()
     return spark.table(name)
 
 
