@@ -10,10 +10,12 @@ from pyspark.sql import functions as F
 from ..functions.constraints import Gradient
 
 
-def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
-    """The events file as a stream; its clock has no zone, so it is read as session time."""
-    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    raw = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").option("maxFilesPerTrigger", files_per_trigger).parquet(sf_dir)
+def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int | None = None) -> DataFrame:
+    """The events as a stream, all there is in one batch unless ``files_per_trigger`` cuts it (then a file's events may come late after those of
+    another); their clock has no zone, so it is read as session time."""
+    path = f"{sf_dir}/events.parquet"
+    reader = spark.readStream.schema(spark.read.parquet(path).schema)
+    raw = (reader.option("maxFilesPerTrigger", files_per_trigger) if files_per_trigger else reader).parquet(f"{path[:-1]}[t]")  # a pattern: a stream of a plain path must be a folder
     return raw.withColumn("ts", F.col("ts").cast("timestamp"))
 
 

@@ -12,3 +12,12 @@ def test_memory_sink_rows_stay_with_executors(spark):
     df = SURFACE["op_sink_memory"][0](spark, SF)
     assert "MemoryPlan" not in plan(df) and "parquet" in plan(df)
     assert df.count() == df.distinct().count() == spark.read.parquet(f"{SF}/events.parquet").count()
+
+
+def test_stream_dedup_of_several_files_loses_no_late_row(spark, tmp_path):
+    """A table of several files, the latest events first: none may count as late."""
+    e = spark.read.parquet(f"{SF}/events.parquet")
+    e.repartitionByRange(4, e.ts.desc()).write.parquet(f"{tmp_path}/events.parquet")
+    df = SURFACE["op_stream_dedup"][0](spark, str(tmp_path))
+    assert "MemoryPlan" not in plan(df)
+    assert df.count() == e.count() and df.exceptAll(e.select("event_id", "event_type")).count() == 0
