@@ -21,3 +21,9 @@ def test_stream_dedup_of_several_files_loses_no_late_row(spark, tmp_path):
     df = SURFACE["op_stream_dedup"][0](spark, str(tmp_path))
     assert "MemoryPlan" not in plan(df)
     assert df.count() == e.count() and df.exceptAll(e.select("event_id", "event_type")).count() == 0
+
+
+def test_stream_static_join_rows_stay_with_executors(spark):
+    df = SURFACE["op_stream_static_join"][0](spark, SF)
+    users, customers = spark.read.parquet(f"{SF}/events.parquet"), spark.read.parquet(f"{SF}/customer.parquet")
+    assert "MemoryPlan" not in plan(df) and df.count() == users.join(customers, users.user_id == customers.c_custkey).count()
