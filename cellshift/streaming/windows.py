@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -39,16 +37,21 @@ def window_gradients(cells: DataFrame, grad: Gradient, k: int = 1, keys: tuple[s
 def run_to_table(stream: DataFrame, path: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
     """Run a stream over all it has now into files below ``path``, which executors write, and return them as a table: no row reaches the driver.
 
-    ``append`` uses the file sink. A ``complete`` result still is a table of the driver's memory.
+    ``append`` uses the file sink. A ``complete`` result comes whole with every batch: each is written as a folder of its own, the last is the table.
     """
     spark = stream.sparkSession
     writer = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", checkpoint or f"{path}-state")
     if mode == "append":
         writer.format("parquet").start(path).awaitTermination()
         return spark.read.schema(stream.schema).parquet(path)
-    name = f"s_{uuid.uuid4().hex}"
-    writer.format("memory").queryName(name).start().awaitTermination()
-    return spark.table(name)
+    last = []
+
+    def put(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        last[:] = [batch_id]
+
+    writer.foreachBatch(put).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{path}/batch={last[0]}") if last else spark.createDataFrame([], stream.schema)
 
 
 def merge_batches(stream: DataFrame, path: str, keys: list[str], checkpoint: str | None = None) -> DataFrame:

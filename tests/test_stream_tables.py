@@ -27,3 +27,13 @@ def test_stream_static_join_rows_stay_with_executors(spark):
     df = SURFACE["op_stream_static_join"][0](spark, SF)
     users, customers = spark.read.parquet(f"{SF}/events.parquet"), spark.read.parquet(f"{SF}/customer.parquet")
     assert "MemoryPlan" not in plan(df) and df.count() == users.join(customers, users.user_id == customers.c_custkey).count()
+
+
+def test_complete_results_are_files_of_the_last_batch(spark):
+    df = SURFACE["op_stream_session"][0](spark, SF)
+    assert "MemoryPlan" not in plan(df) and df.agg({"cnt": "sum"}).first()[0] == spark.read.parquet(f"{SF}/events.parquet").count()
+
+
+def test_complete_result_of_no_event(spark, tmp_path):
+    spark.read.parquet(f"{SF}/events.parquet").limit(0).write.parquet(f"{tmp_path}/events.parquet")
+    assert SURFACE["op_stream_session"][0](spark, str(tmp_path)).count() == 0
