@@ -5,7 +5,7 @@
    social-security-like numbers, account numbers, IPv6 addresses, long digit groups.
 3. Every candidate, base spans included, gets small integer features of its format and context. Labels come from evidence that no feature
    shows: check digits (IBAN, Luhn), numbering plans, known top-level domains, the entropy of a credential. Counts per feature vector, label and fold (a
-   bounded table, the cells) come from a bounded hash sample of documents; gradient-boosted trees are grown on the cells of one fold.
+   bounded table, the cells) are taken over all documents; gradient-boosted trees are grown on the cells of one fold.
 4. A threshold per kind is calibrated for precision on the cells of the other fold, documents that the trees have not seen (``report`` has the
    figures); trees and thresholds are compiled into column expressions. Accepted spans that overlap no base span and win against overlapping
    candidates are added.
@@ -13,7 +13,7 @@
 Positions are code points, end exclusive: ``split`` gives the text between matches and ``regexp_extract_all`` the matches, and lengths add up.
 The patterns use possessive loops, so no input makes the matcher recurse or backtrack quadratically; they find what the plain ones find.
 
-Defined cases: null and empty texts have no span; an empty or unlabelled sample leaves the fixed seed cells to train on; repeated rows get
+Defined cases: null and empty texts have no span; a table without candidates leaves the fixed seed cells to train on; repeated rows get
 equal spans; of overlapping candidates with equal margins the earlier stays; columns of the input named like the answer's survive ``redact``;
 an empty table gives no rows.
 """
@@ -26,7 +26,6 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-TRAIN_DOCS = 20_000  #: documents in the hash sample that fills the feature cells
 TREES, DEPTH, RATE = 24, 3, 0.3
 PRECISION = 0.9
 
@@ -264,15 +263,12 @@ def boost(cells: list[tuple[tuple, int, int]], held: list[tuple[tuple, int, int]
     return model
 
 
-def count_cells(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> tuple[list, list]:
-    """Cells (features, label, count) of the two folds of a hash sample of about ``train_docs`` documents; their number is bounded by the ranges of the
-    features."""
-    total = docs.count()
-    sample = docs.filter(F.pmod(F.xxhash64("doc_id"), F.lit(max(1, math.ceil(total / train_docs)))) == 0)
+def count_cells(docs: DataFrame) -> tuple[list, list]:
+    """Cells (features, label, count) of the two folds of all documents; their number is bounded by the ranges of the features."""
     text = F.coalesce(F.col("text"), F.lit(""))
     fold = F.pmod(F.xxhash64("doc_id", F.lit("fold")), F.lit(2))
     seen = lambda x: F.struct(features(x).alias("f"), evidence(x).alias("y"))
-    spans = sample.select(fold.alias("fold"), F.explode(F.transform(F.concat(base_spans(text), candidates(text)), seen)).alias("s")).select("fold", "s.f.*", "s.y")
+    spans = docs.select(fold.alias("fold"), F.explode(F.transform(F.concat(base_spans(text), candidates(text)), seen)).alias("s")).select("fold", "s.f.*", "s.y")
     counted = spans.groupBy("fold", *FEATURES, "y").agg(F.count("*").alias("n")).orderBy("fold", *FEATURES, "y").collect()
     folds: tuple[list, list] = ([], [])
     for r in counted:
@@ -280,9 +276,9 @@ def count_cells(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> tuple[list, li
     return folds
 
 
-def fit(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> Boosted:
-    """Trees from one fold of the sample, thresholds from the other."""
-    grown, held = count_cells(docs, train_docs)
+def fit(docs: DataFrame) -> Boosted:
+    """Trees from one fold of the documents, thresholds from the other."""
+    grown, held = count_cells(docs)
     seeds = [(x, y, 1) for x, y in SEED_CELLS]
     return boost(grown + seeds, held + seeds)
 
