@@ -50,6 +50,11 @@ def fingerprint(raw: bytes | None, shingle: int = SHINGLE) -> int:
         starts = np.concatenate([[0], ends[:-1] + 1])
         digest = xxhash.xxh64_intdigest
         hashes = np.fromiter((digest(text[a:b], SEED) for a, b in zip(starts[: n - shingle + 1].tolist(), ends[shingle - 1 :].tolist())), np.uint64, n - shingle + 1)
+    return majority(hashes)
+
+
+def majority(hashes: np.ndarray) -> int:
+    """Bits that are set in over half the hashes."""
     set_bits = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(set_bits * 2 > len(hashes), bitorder="little").view("<u8")[0])
 
