@@ -2,19 +2,20 @@
 
 1. A page's token stream (tags with their classes, text) becomes a tree of groups. The shape of a page (the keys of its upper groups and content
    groups) tells page types of a host apart.
-2. Pages of one host and shape are aligned one after another. Where streams differ, equal neighbours fold into a repeated group ``(...)+``, groups that
-   a page lacks become optional ``(...)?``, and text that differs becomes a slot; what stays is the wrapper of the type.
+2. Pages of one host and shape are aligned, all of them. Where streams differ, equal neighbours fold into a repeated group ``(...)+``, groups that
+   a page lacks become optional ``(...)?``, and text that differs becomes a slot; what stays is the wrapper of the type. Pages of one skeleton (the
+   stream without its texts) differ in slots alone and are aligned where they are read, in any order; the skeletons of a type are then aligned
+   in the order of their hashes, in parts and then the parts, so that a large type is no single task's work.
 3. The wrapper names the content group (by element, role or class, else the group with the most slot text). Where no element or class names it, constant
-   texts outside prose may be template: those that at least TEMPLATE_SHARE of *all* pages of the type repeat, two at least, are left out.
+   texts outside prose may be template: those that at least TEMPLATE_SHARE of the pages of the type repeat, two at least, are left out. A slot keeps
+   a majority vote of its texts, which no text of that share can lose; the share itself is counted over all pages.
 4. Every page is read through its type's wrapper: the text of all outermost content groups in page order, block by block, without boilerplate. A page
    without such a wrapper or group is read through the wrapper of its own stream.
 
-Structure is inferred from at most SAMPLE_PAGES pages of a type (a bounded sample in hash order), so every type is seen; evidence for template texts
-is counted over all pages, and every page is extracted whole. Wrappers are small; while all of them take less than BROADCAST_BYTES they are broadcast,
-beyond they are joined by host and shape.
+Wrappers are small; while all of them take less than BROADCAST_BYTES they are broadcast, beyond they are joined by host and shape.
 
 Defined cases: null or empty html gives an empty text; a null or odd url belongs to the host ''; unclosed and misnested tags are closed by their
-ancestors, at any depth; repeated page ids, equal pages and ties of the sample (told apart by a hash of the html) give equal texts; extra columns are
+ancestors, at any depth; repeated page ids and equal pages give equal texts; extra columns are
 ignored; an empty table gives no rows. The tokenizer is linear: a 1 MB run of unclosed tags takes a fraction of a second.
 """
 
@@ -26,16 +27,14 @@ import re
 from collections.abc import Iterator
 from difflib import SequenceMatcher
 
-import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, short_batches
 
-SAMPLE_PAGES = 6
-SAMPLE_CHARS = 200_000  #: longer pages are not drawn into the sample
+PARTS = 64  #: parts of a type's skeletons that are aligned side by side
 BROADCAST_BYTES = 32 << 20
 ALIGN_DEPTH = 100  #: deeper groups count as part of their ancestor where wrappers are aligned (not where pages are read)
 SHAPE_DEPTH = 3
@@ -78,13 +77,15 @@ def _marks(tag: str, name: str) -> bool:
 
 
 class Group:
-    """An element, or the root: its key (name and classes), marks and children (groups, or strings of raw text)."""
+    """An element, or the root: its key (name and classes), marks, children (groups, or strings of raw text) and how many groups of pages it
+    stands for."""
 
-    __slots__ = ("tag", "words", "kids", "optional", "repeated", "boiler")
+    __slots__ = ("tag", "words", "kids", "optional", "repeated", "boiler", "n")
 
     def __init__(self, tag: str, words: tuple[str, ...] = ()):
         self.tag, self.words, self.kids = tag, words, []
         self.optional = self.repeated = False
+        self.n = 1
         self.boiler = tag in BOILER_TAGS or bool(words) and tag not in ("html", "body") and any(_marks(tag, x) for x in words)
 
     @property
@@ -153,13 +154,36 @@ def _squash(text: str) -> str:
     return " ".join(html_lib.unescape(text).split())
 
 
-def _fold(kids: list) -> list:
-    """Merge runs of neighbours with one key into repeated groups; drop blank text."""
+def is_slot(k) -> bool:
+    return isinstance(k, str) and k.startswith(SLOT)
+
+
+def _vote(k: str, n: int) -> tuple[str, int]:
+    """Leading text of a string among ``n`` groups and its votes; a slot is the mark, or the mark, votes, mark and text."""
+    if not is_slot(k):
+        return k, n
+    _, votes, text = k.split(SLOT, 2) if len(k) > 1 else ("", "0", "")
+    return text, int(votes)
+
+
+def _meet(x: str, nx: int, y: str, ny: int) -> str:
+    """A text where ``nx`` groups have ``x`` and ``ny`` have ``y``: constant, or a slot with the majority vote (a text of over half is never lost)."""
+    if x == y and not is_slot(x):
+        return x
+    (a, v), (b, w) = _vote(x, nx), _vote(y, ny)
+    if a == b:
+        v, w = v + w, 0
+    text, votes = (a, v - w) if v >= w else (b, w - v)
+    return f"{SLOT}{votes}{SLOT}{text}" if votes else SLOT
+
+
+def _fold(kids: list, raw: bool = False) -> list:
+    """Merge runs of neighbours with one key into repeated groups; ``raw`` text is decoded, blank text dropped."""
     out: list = []
     for k in kids:
         if isinstance(k, str):
-            if k != SLOT:
-                k = _squash(k)
+            if raw:
+                k = _squash(k).replace(SLOT, "\ufffd")
             if k:
                 out.append(k)
         elif out and isinstance(out[-1], Group) and out[-1].key == k.key:
@@ -175,38 +199,71 @@ def template(group: Group, depth: int = 0) -> Group:
     out = Group(group.tag, group.words)
     out.optional, out.repeated = group.optional, group.repeated
     if depth >= ALIGN_DEPTH:
-        out.kids = _fold([" ".join(k for g in _groups(group) for k in g.kids if isinstance(k, str))])
+        out.kids = _fold([" ".join(k for g in _groups(group) for k in g.kids if isinstance(k, str))], raw=True)
     else:
-        out.kids = _fold([k if isinstance(k, str) else template(k, depth + 1) for k in group.kids])
+        out.kids = _fold([k if isinstance(k, str) else template(k, depth + 1) for k in group.kids], raw=True)
     return out
 
 
 def align(a: Group, b: Group) -> Group:
     """Generalise two groups of one key so that both fit."""
     out = Group(a.tag, a.words)
-    out.optional, out.repeated = a.optional or b.optional, a.repeated or b.repeated
+    out.optional, out.repeated, out.n = a.optional or b.optional, a.repeated or b.repeated, a.n + b.n
     keys = [["#text" if isinstance(k, str) else k.key for k in g.kids] for g in (a, b)]
+    pair = lambda x, y: _meet(x, a.n, y, b.n) if isinstance(x, str) else align(x, y)
+    if keys[0] == keys[1]:
+        out.kids = [pair(x, y) for x, y in zip(a.kids, b.kids)]
+        return out
     kids: list = []
 
-    def spare(k):
+    def spare(k, own: int, other: int):
         if isinstance(k, str):
-            return SLOT
+            text, votes = _vote(k, own)
+            return f"{SLOT}{votes - other}{SLOT}{text}" if votes > other else SLOT
         k.optional = True
         return k
 
     for op, a0, a1, b0, b1 in SequenceMatcher(None, *keys, autojunk=False).get_opcodes():
         if op == "equal":
-            for x, y in zip(a.kids[a0:a1], b.kids[b0:b1]):
-                kids.append((x if x == y else SLOT) if isinstance(x, str) else align(x, y))
+            kids += [pair(x, y) for x, y in zip(a.kids[a0:a1], b.kids[b0:b1])]
         else:
-            kids += [spare(k) for k in [*a.kids[a0:a1], *b.kids[b0:b1]]]
+            kids += [spare(k, a.n, b.n) for k in a.kids[a0:a1]] + [spare(k, b.n, a.n) for k in b.kids[b0:b1]]
     out.kids = _fold(kids)
     return out
 
 
+def packed(group: Group) -> list:
+    """A wrapper as plain lists."""
+    return [group.tag, group.words, int(group.optional) + 2 * int(group.repeated), group.n, [k if isinstance(k, str) else packed(k) for k in group.kids]]
+
+
+def unpacked(x: list) -> Group:
+    out = Group(x[0], tuple(x[1]))
+    out.optional, out.repeated, out.n = bool(x[2] & 1), bool(x[2] & 2), x[3]
+    out.kids = [k if isinstance(k, str) else unpacked(k) for k in x[4]]
+    return out
+
+
+def skeleton(group: Group) -> int:
+    """Signed hash of a page's wrapper without its texts: pages of one skeleton align place by place."""
+    out: list[str] = []
+
+    def walk(g: Group) -> None:
+        out.append(f"<{g.key}+" if g.repeated else f"<{g.key}?" if g.optional else f"<{g.key}")
+        for k in g.kids:
+            if isinstance(k, str):
+                out.append("#")
+            else:
+                walk(k)
+        out.append(">")
+
+    walk(group)
+    return xxhash.xxh64_intdigest("\n".join(out)) - (1 << 63)
+
+
 def expression(group: Group) -> str:
     """The wrapper as a union-free regular expression."""
-    inner = "".join("#text" if k == SLOT else k if isinstance(k, str) else expression(k) for k in group.kids)
+    inner = "".join("#text" if is_slot(k) else k if isinstance(k, str) else expression(k) for k in group.kids)
     body = inner if group.tag == "#root" else f"<{group.key}>{inner}" + f"</{group.tag}>" * (group.tag not in VOID)
     mark = ("+" if group.repeated else "") + ("?" if group.optional else "")
     return f"({body}){mark}" if mark else body
@@ -225,7 +282,7 @@ SLOT_WEIGHT = 50  #: characters that a slot counts for
 
 def _weight(group: Group, slotted: bool = False) -> int:
     """Text below a group, boilerplate left out; in a wrapper with slots (``slotted``) constant text counts only inside prose."""
-    return sum(SLOT_WEIGHT if k == SLOT else len(k) if not slotted or g.tag in PROSE else 0 for g in _groups(group) for k in g.kids if isinstance(k, str))
+    return sum(SLOT_WEIGHT if is_slot(k) else len(k) if not slotted or g.tag in PROSE else 0 for g in _groups(group) for k in g.kids if isinstance(k, str))
 
 
 def _rank(g: Group) -> int | None:
@@ -240,7 +297,7 @@ def content_key(wrapper: Group) -> tuple[str, bool]:
     found: dict[int, list[Group]] = {}
     slotted = False
     for g in _groups(wrapper):
-        slotted = slotted or SLOT in (k for k in g.kids if isinstance(k, str))
+        slotted = slotted or any(map(is_slot, g.kids))
         rank = _rank(g)
         if rank is not None:
             found.setdefault(rank, []).append(g)
@@ -270,14 +327,15 @@ def shape(tree: Group) -> int:
 
 
 def summary(wrapper: Group, pages: int) -> str:
-    """What extraction needs of a wrapper, as JSON: the content key, and where the page does not name its content the texts outside prose that did not
-    differ on ``pages`` different pages (two at least): candidates for template texts."""
+    """What extraction needs of a wrapper, as JSON: the content key, and where the page does not name its content the texts outside prose that ``pages``
+    different pages (two at least) share, or nearly all of them: candidates for template texts."""
     key, named = content_key(wrapper)
     fixed: set[str] = set()
     if pages >= 2 and not named:
         for g in _groups(wrapper):
             if g.tag not in PROSE and g.tag in BLOCK:
-                fixed.update(k for k in g.kids if isinstance(k, str) and k != SLOT)
+                # a text of the least share keeps all votes but two for each page without it
+                fixed.update(t for t, v in (_vote(k, g.n) for k in g.kids if isinstance(k, str)) if t and v >= (2 * TEMPLATE_SHARE - 1) * g.n)
     return json.dumps({"key": key, "fixed": sorted(fixed)})
 
 
@@ -364,46 +422,107 @@ def host_of(url):
     return F.coalesce(F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1)), F.lit(""))
 
 
-def _draw(pages: DataFrame, sample: int) -> DataFrame:
-    """``host``, ``shape``, ``h``, ``html``: of each type the ``sample`` pages of the smallest hashes. Each task hands on no more of a type than that."""
+_ALIGNED = "host string, shape long, part int, skeleton long, lo long, hi long, tree string"
+_TYPES = (pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string())
+_NAMES = [x.split()[0] for x in _ALIGNED.split(", ")]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        best: dict[tuple[str, int], list[tuple[int, str]]] = {}
-        for b in batches:
-            for host, html in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                at = best.setdefault((host, shape(parse(html))), [])
-                h = xxhash.xxh64_intdigest(html) - (1 << 63)
-                if (len(at) < sample or h < at[-1][0]) and all(h != x for x, _ in at):  # equal pages count once
-                    at.append((h, html))
-                    at.sort()
-                    del at[sample:]
-            if sum(len(x) for own in best.values() for _, x in own) > BROADCAST_BYTES:  # hand on what is there
-                yield _drawn(best)
-                best.clear()
-        if best:
-            yield _drawn(best)
 
-    some = pages.filter(F.col("html").isNotNull() & F.length("html").between(1, SAMPLE_CHARS))
-    found = some.select("host", "html").mapInArrow(run, "host string, shape long, h long, html string").dropDuplicates(["host", "shape", "h"])
-    order = Window.partitionBy("host", "shape").orderBy("h")
-    return found.withColumn("r", F.row_number().over(order)).filter(F.col("r") <= sample)
+def _aligned(rows: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), _TYPES)], _NAMES)
+
 
+def _page_templates(pages: DataFrame) -> DataFrame:
+    """Of all pages (host, html): the wrapper of each host, shape and skeleton as far as a task has seen it, with the least and greatest page hash."""
 
-def _drawn(best: dict) -> pa.RecordBatch:
-    rows = [(host, kind, h, html) for (host, kind), own in best.items() for h, html in own]
-    return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows), (pa.string(), pa.int64(), pa.int64(), pa.string()))], ["host", "shape", "h", "html"])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: dict[tuple[str, int, int], list] = {}
+        held = 0
 
+        def rows() -> list[tuple]:
+            return [(host, kind, bone % PARTS, bone, lo, hi, json.dumps(packed(t))) for (host, kind, bone), (lo, hi, t) in seen.items()]
 
-def host_wrappers(pages: DataFrame, sample: int = SAMPLE_PAGES) -> DataFrame:
-    """``host``, ``shape``, ``wrapper`` (summary) and ``pattern`` of every page type of (page_id, url, html)."""
+        for b in batches:
+            for host, html in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                tree = parse(html)
+                t = template(tree)
+                h = xxhash.xxh64_intdigest(html) - (1 << 63)
+                key = (host, shape(tree), skeleton(t))
+                own = seen.get(key)
+                if own is None:
+                    seen[key] = [h, h, t]
+                    held += len(html)
+                else:
+                    own[:] = [min(own[0], h), max(own[1], h), align(own[2], t)]
+            if held > BROADCAST_BYTES:  # hand on what is there
+                yield _aligned(rows())
+                seen.clear()
+                held = 0
+        if seen:
+            yield _aligned(rows())
+
+    return pages.filter(F.col("html").isNotNull() & (F.length("html") > 0)).select("host", "html").mapInArrow(run, _ALIGNED)
+
+
+def _merged(rows: DataFrame, by: list[str]) -> DataFrame:
+    """One wrapper for the rows of each ``by``: equal skeletons first, then one after another in the order of their hashes, two of like size at a time."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
-    def learn(pdf: pd.DataFrame) -> pd.DataFrame:
-        got = list(pdf.sort_values("r")["html"])
-        w = infer(got)
-        return pd.DataFrame({"host": [pdf["host"].iloc[0]], "shape": [pdf["shape"].iloc[0]], "wrapper": [summary(w, len(got))], "pattern": [expression(w)]})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key = bone = None
+        lo = hi = 0
+        stack: list[tuple[int, Group]] = []  # (rank, wrapper), ranks falling
+
+        def pushed(rank: int, t: Group) -> None:
+            while stack and stack[-1][0] == rank:
+                t, rank = align(stack.pop()[1], t), rank + 1
+            stack.append((rank, t))
+
+        def whole() -> tuple:
+            t = stack.pop()[1]
+            while stack:
+                t = align(stack.pop()[1], t)
+            return (key[0], key[1], key[2] if len(by) > 2 else 0, 0, lo, hi, json.dumps(packed(t)))
+
+        last = None  # the wrapper of the skeleton at hand
+        for b in batches:
+            out = []
+            for host, kind, part, s, a, z, tree in zip(*(c.to_pylist() for c in b.columns)):
+                now = (host, kind, part)[: len(by)]
+                order = s if len(by) > 2 else part
+                t = unpacked(json.loads(tree))
+                if now == key and order == bone:
+                    last = align(last, t)
+                    lo, hi = min(lo, a), max(hi, z)
+                    continue
+                if last is not None:
+                    pushed(0, last)
+                if now != key:
+                    if stack:
+                        out.append(whole())
+                    key, lo, hi = now, a, z
+                bone, last = order, t
+                lo, hi = min(lo, a), max(hi, z)
+            if out:
+                yield _aligned(out)
+        if last is not None:
+            pushed(0, last)
+            yield _aligned([whole()])
+
+    return rows.repartition(parts, *by).sortWithinPartitions("host", "shape", "part", "skeleton", "lo", "hi", "tree").mapInArrow(run, _ALIGNED)
+
+
+def host_wrappers(pages: DataFrame) -> DataFrame:
+    """``host``, ``shape``, ``wrapper`` (summary) and ``pattern`` of every page type of (page_id, url, html), from all its pages."""
+
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            trees = [unpacked(json.loads(x)) for x in b.column(4).to_pylist()]
+            different = [1 if lo == hi else 2 for lo, hi in zip(b.column(2).to_pylist(), b.column(3).to_pylist())]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(list(map(summary, trees, different)), pa.string()), pa.array(list(map(expression, trees)), pa.string())], ["host", "shape", "wrapper", "pattern"])
 
-    drawn = _draw(pages.select(host_of(F.col("url")).alias("host"), "html"), sample)
-    return drawn.groupBy("host", "shape").applyInPandas(learn, "host string, shape long, wrapper string, pattern string")
+    read = _page_templates(pages.select(host_of(F.col("url")).alias("host"), "html"))
+    types = _merged(_merged(read, ["host", "shape", "part"]), ["host", "shape"])
+    return types.select("host", "shape", "lo", "hi", "tree").mapInArrow(learn, "host string, shape long, wrapper string, pattern string")
 
 
 def _through(rows: DataFrame, wrappers: DataFrame, small: bool, handle, schema: str) -> DataFrame:
@@ -462,11 +581,11 @@ def _proven(wrapper: str, counts: list) -> str:
     return json.dumps(known)
 
 
-def extract_pages(pages: DataFrame, sample: int = SAMPLE_PAGES) -> DataFrame:
+def extract_pages(pages: DataFrame) -> DataFrame:
     """``page_id, url, host, text, n_chars`` of every page."""
     short_batches(pages.sparkSession)
     rows = pages.select(F.col("page_id").cast("long"), "url", host_of(F.col("url")).alias("host"), "html")
-    wrappers = cut(host_wrappers(pages, sample).select("host", "shape", "wrapper"))
+    wrappers = cut(host_wrappers(pages).select("host", "shape", "wrapper"))
     told = wrappers.agg(F.sum(F.length("wrapper") + F.length("host") + 8).alias("b"), F.count_if(~F.col("wrapper").contains('"fixed": []')).alias("open")).first()
     small = (told["b"] or 0) <= BROADCAST_BYTES
     if told["open"]:
