@@ -512,8 +512,9 @@ def sample_quick_look(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def generator_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = datagen.generate_cells(spark, 10_000)
-    return g.agg(F.count("*").alias("rows"), *[F.countDistinct(f"d{i}").alias(f"card{i}") for i in range(1, 11)], F.min("measure").alias("low"), F.max("measure").alias("high"))
+    """Profile of ten dimensions and a measure: rows, distinct values and range, over the given sales."""
+    g = views.sales10(spark, sf_dir)
+    return g.agg(F.count("*").alias("rows"), *[F.countDistinct(x).alias(f"card{i}") for i, x in enumerate(views.SALES_DIMS, 1)], F.min("cents").alias("low"), F.max("cents").alias("high"))
 
 
 def generator_gradient(spark: SparkSession, sf_dir: str) -> DataFrame:
