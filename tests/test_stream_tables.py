@@ -1,6 +1,8 @@
 """Streams land in files that executors write: no row of theirs reaches the driver, and all files of a table count."""
 
-from cellshift.plans.catalog_surface import SURFACE
+from cellshift.plans.catalog_surface import SURFACE, _static
+from cellshift.plans.mining_sql import formatted_plan
+from cellshift.streaming.windows import event_stream
 from tests.conftest import SF
 
 
@@ -29,6 +31,12 @@ def test_stream_static_join_rows_stay_with_executors(spark):
     assert "MemoryPlan" not in plan(df) and df.count() == users.join(customers, users.user_id == customers.c_custkey).count()
 
 
+def test_stream_static_join_broadcasts_no_table(spark):
+    """The static side grows with the data, so no size of it may be gathered on the driver."""
+    text = formatted_plan(_static(spark, event_stream(spark, SF), SF))
+    assert "SortMergeJoin" in text and "Broadcast" not in text
+
+
 def test_complete_results_are_files_of_the_last_batch(spark):
     df = SURFACE["op_stream_session"][0](spark, SF)
     assert "MemoryPlan" not in plan(df) and df.agg({"cnt": "sum"}).first()[0] == spark.read.parquet(f"{SF}/events.parquet").count()
