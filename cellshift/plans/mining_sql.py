@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -62,9 +63,34 @@ def formatted_plan(df: DataFrame) -> str:
 
 
 def plan_operators(df: DataFrame) -> DataFrame:
-    """Operators of the physical plan and how often each occurs."""
+    """Operators of the physical plan, how often each occurs and, from a run of the plan, how many rows they put out in all (null where Spark
+    counts none). The rows are counted inside the tasks and dropped there."""
     import re
     from collections import Counter
 
-    found = Counter(m[1].strip() for m in re.finditer(r"^\(\d+\) ([A-Za-z ]+?)(?: \[codegen.*)?$", formatted_plan(df), re.M))
-    return df.sparkSession.createDataFrame(sorted(found.items()) or [("none", 0)], "operator string, n long")
+    df = df.select("*")  # an execution of its own: the counts of a plan add up over its runs
+    planned = Counter(m[1].strip() for m in re.finditer(r"^\(\d+\) ([A-Za-z ]+?)(?: \[codegen.*)?$", formatted_plan(df), re.M))
+    df._jdf.queryExecution().toRdd().count()
+    rows = Counter()
+    for name, n in _rows_out(df._jdf.queryExecution().executedPlan()):
+        rows[name] += n
+    found = [(name, n, rows.get(name)) for name, n in sorted(planned.items())]
+    return df.sparkSession.createDataFrame(found or [("none", 0, None)], "operator string, n long, rows long")
+
+
+def _rows_out(node) -> Iterator[tuple[str, int]]:
+    """(operator, rows put out) of every operator of an executed plan for which Spark counts rows; an exchange puts out what it writes."""
+    name = node.nodeName().strip()
+    counted = node.metrics()
+    for metric in ("numOutputRows", "shuffleRecordsWritten"):
+        if counted.contains(metric):
+            yield name, counted.apply(metric).value()
+            break
+    if name == "AdaptiveSparkPlan":
+        below = [node.executedPlan()]
+    elif name.endswith("QueryStage"):
+        below = [node.plan()]
+    else:
+        below = [seq.apply(i) for seq in (node.children(), node.subqueries()) for i in range(seq.size())]
+    for x in below:
+        yield from _rows_out(x)
