@@ -12,6 +12,9 @@ from pyspark.sql import functions as F
 ARROW_ROWS = 256
 ARROW_BYTES = 16 << 20
 
+#: Bits of a hash filter (bitmaps of the engine, BITMAP bits each) for a value, and the most in all: 8 MB, however many values there are.
+FILTER_BITS, MOST_FILTER_BITS, BITMAP = 16, 1 << 26, 1 << 15
+
 #: White space of the word definition used by every operator: space and \t \n \v \f \r.
 WORD = "[^\\x20\\x09-\\x0D]+"
 
@@ -61,6 +64,29 @@ def cut(df: DataFrame) -> DataFrame:
     return spark.read.parquet(path)
 
 
+def maybe_among(df: DataFrame, key: Column, hashes: DataFrame) -> DataFrame:
+    """``df`` with ``_maybe``: false if the 64-bit hash ``key`` of a row is surely not in the one column of ``hashes`` (a table), else true.
+
+    A filter of bounded size goes to every task, so that wide rows which a join would drop, or keep, need no shuffle. It decides
+    nothing by itself: rows that may be among the hashes (all of them, where the filter is too small) take the exact join.
+    """
+    (name,) = hashes.columns
+    wanted, bits = FILTER_BITS * hashes.count(), BITMAP
+    while bits < wanted and bits < MOST_FILTER_BITS:
+        bits *= 2
+
+    def slot(h: Column) -> list[Column]:
+        at = F.pmod(h, F.lit(bits))
+        return [F.shiftright(at, 15).cast("int").alias("_bucket"), at.bitwiseAND(F.lit(BITMAP - 1)).alias("_pos")]
+
+    # dealt by bucket first: a partial aggregate would send a bitmap from every task
+    maps = cut(hashes.select(*slot(F.col(name))).repartition("_bucket").groupBy("_bucket").agg(F.bitmap_construct_agg("_pos").alias("_bits")))
+    bucket, pos = slot(key)
+    byte = F.conv(F.hex(F.substr("_bits", F.shiftright("_pos", 3).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    seen = F.coalesce(F.getbit(byte, F.col("_pos").bitwiseAND(F.lit(7)).cast("int")) == 1, F.lit(False))
+    return df.select("*", bucket, pos).join(F.broadcast(maps), "_bucket", "left").withColumn("_maybe", seen).drop("_bucket", "_pos", "_bits")
+
+
 def copies(df: DataFrame, block: int = 1 << 16) -> DataFrame:
     """Rows of a narrow ``df`` with ``_copy``, which tells equal rows apart (0, 1, ...): the same on every run, and no task holds all copies of a row."""
     cols = df.columns
